@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
-from loopframe.llm import simhash
+from loopframe.llm import mixing, simhash
 
 QUERIES = {
+    "op7_pareto_mixing": mixing.op7_pareto_mixing,
     "op10_simhash_near_duplicates": simhash.op10_simhash_near_duplicates,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op7_pareto_mixing": mixing.ORACLE_SQL,
+}
