@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from loopframe.llm import mixing, packing, simhash
+from loopframe.llm import mixing, packing, simhash, winnowing
 
 QUERIES = {
+    "op5_winnowing_fingerprints": winnowing.op5_winnowing_fingerprints,
     "op3_pattern_packing": packing.op3_pattern_packing,
     "op7_pareto_mixing": mixing.op7_pareto_mixing,
     "op10_simhash_near_duplicates": simhash.op10_simhash_near_duplicates,
