@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from loopframe.llm import mixing, packing, simhash, winnowing
+from loopframe.llm import licences, mixing, packing, simhash, winnowing
 
 QUERIES = {
+    "op1_licence_sentences": licences.op1_licence_sentences,
     "op5_winnowing_fingerprints": winnowing.op5_winnowing_fingerprints,
     "op3_pattern_packing": packing.op3_pattern_packing,
     "op7_pareto_mixing": mixing.op7_pareto_mixing,
     "op10_simhash_near_duplicates": simhash.op10_simhash_near_duplicates,
 }
 ORACLES: dict[str, str] = {
+    "op1_licence_sentences": licences.ORACLE_SQL,
     "op7_pareto_mixing": mixing.ORACLE_SQL,
 }
