@@ -61,24 +61,26 @@ def token_pieces(
         for batch in batches:
             rows = []
             texts = pc.fill_null(batch.column(1), "")
-            for doc, ids in zip(batch.column(0).to_pylist(), encode.batch(texts), strict=True):
+            for doc, ids in zip(batch.column(0).to_pylist(), encode.batches(texts), strict=True):
                 ids, start = ids + end, 0
                 for piece, length in enumerate(cut_lengths(len(ids) // 4, max_tokens)):
                     part = ids[4 * start : 4 * (start + length)]
-                    rows.append((doc, piece, start, length, zlib.crc32(part), part))
+                    rows.append((doc, piece, start, length, zlib.crc32(part), part if with_ids else b""))
                     start += length
-            for lo in range(0, len(rows), 20_000):
-                columns = list(zip(*rows[lo : lo + 20_000], strict=True))
-                arrays = [
-                    pa.array(columns[0], type=batch.schema.field(0).type),
-                    pa.array(columns[1], type=pa.int32()),
-                    *(pa.array(columns[k], type=pa.int64()) for k in (2, 3, 4)),
-                ]
-                names = [id_col, "piece", "start", "length", "ids_crc32"]
-                if with_ids:
-                    arrays.append(pa.array([np.frombuffer(x, dtype="<u4").astype(np.int32) for x in columns[5]], type=pa.list_(pa.int32())))
-                    names.append("ids")
-                yield pa.RecordBatch.from_arrays(arrays, names=names)
+                if len(rows) >= 2000:
+                    yield record(rows, batch.schema.field(0).type)
+                    rows = []
+            if rows:
+                yield record(rows, batch.schema.field(0).type)
+
+    def record(rows, id_arrow):
+        columns = list(zip(*rows, strict=True))
+        arrays = [pa.array(columns[0], type=id_arrow), pa.array(columns[1], type=pa.int32()), *(pa.array(columns[k], type=pa.int64()) for k in (2, 3, 4))]
+        names = [id_col, "piece", "start", "length", "ids_crc32"]
+        if with_ids:
+            arrays.append(pa.array([np.frombuffer(x, dtype="<u4").astype(np.int32) for x in columns[5]], type=pa.list_(pa.int32())))
+            names.append("ids")
+        return pa.RecordBatch.from_arrays(arrays, names=names)
 
     schema = f"`{id_col}` {id_type}, piece int, start long, length long, ids_crc32 long" + (", ids array<int>" if with_ids else "")
     return docs.select(id_col, text_col).mapInArrow(run, schema)
@@ -116,6 +118,12 @@ def fit_counts(histogram: np.ndarray, chosen: list[tuple[int, ...]], sweeps: int
 
 
 def plan_sequences(histogram: dict[int, int], most: int) -> list[tuple[tuple[tuple[int, int], ...], int]]:
+    """The plan with the fewest sequences of a few roundings: all of the fitted counts, parts of them."""
+    plans = [_plan(histogram, most, part) for part in (1.0, 0.9, 0.7, 0.4)]
+    return min(plans, key=lambda plan: sum(count for _, count in plan))
+
+
+def _plan(histogram: dict[int, int], most: int, part: float) -> list[tuple[tuple[tuple[int, int], ...], int]]:
     """[(pattern, sequences)]: each pattern lists (length, times) in order of their place."""
     left = np.zeros(most + 1, dtype=np.int64)
     for length, count in histogram.items():
@@ -131,7 +139,7 @@ def plan_sequences(histogram: dict[int, int], most: int) -> list[tuple[tuple[tup
             if counts[k] < 1:
                 break
             runs = tuple((length, chosen[k].count(length)) for length in sorted(set(chosen[k]), reverse=True))
-            times = min(int(counts[k]), *(int(left[length]) // n for length, n in runs))
+            times = min(int(counts[k] * part), *(int(left[length]) // n for length, n in runs))
             if times > 0:
                 done.append((runs, times))
                 for length, n in runs:

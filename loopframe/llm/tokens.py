@@ -42,12 +42,14 @@ def _printable_bytes() -> dict[str, int]:
 class Encoder:
     """``encoder(text)`` and ``encoder.batch(texts)`` give ids as little-endian unsigned 32-bit integers."""
 
-    def __init__(self, path: str, cache: int = 300_000):
+    def __init__(self, path: str, cache: int = 250_000):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
         self.model.encode_special_tokens = True  # their strings in a text are ordinary text
         self.quick = self._quick()
+        if self.quick:
+            self.model = None  # not needed any more
         self.cuts, self.limit = {}, cache
 
     def _quick(self):
@@ -92,6 +94,15 @@ class Encoder:
             return None
         return self._cached(word, word if word[0] == "\n" else " " + word)
 
+    def batches(self, texts: pa.Array, most: int = 4 << 20):
+        """Ids of each text, a few MB of texts at a time."""
+        ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
+        at = 0
+        while at < len(texts):
+            upto = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + most, side="right")))
+            yield from self.batch(texts.slice(at, upto - at))
+            at = upto
+
     def batch(self, texts: pa.Array) -> list[bytes]:
         """Ids of each text; the distinct parts of all texts are looked up once."""
         odd = pc.match_substring_regex(texts, _RUNS).to_numpy(zero_copy_only=False).astype(bool)
@@ -103,12 +114,14 @@ class Encoder:
         which, made = coded.indices.to_numpy(), [self._word(w) for w in coded.dictionary.to_pylist()]
         unsafe = np.fromiter((m is None for m in made), dtype=bool, count=len(made))
         made = [m or () for m in made] if unsafe.any() else made
-        lengths = np.fromiter(map(len, made), dtype=np.int64, count=len(made))
+        lengths = np.fromiter(map(len, made), dtype=np.int32, count=len(made))
         pool = np.fromiter(chain.from_iterable(made), dtype="<u4")
-        starts = np.cumsum(lengths) - lengths
+        starts = (np.cumsum(lengths) - lengths).astype(np.int32)
         taken = lengths[which]
-        ends = np.concatenate(([0], np.cumsum(taken)))
-        ids = pool[np.repeat(starts[which] - ends[:-1], taken) + np.arange(ends[-1])]
+        ends = np.concatenate(([0], np.cumsum(taken))).astype(np.int64)
+        at = np.repeat((starts[which] - ends[:-1]).astype(np.int32), taken)
+        at += np.arange(ends[-1], dtype=np.int32)
+        ids = pool[at]
         if unsafe.any():
             bad = np.concatenate(([0], np.cumsum(unsafe[which])))[bounds]
             odd |= np.diff(bad) > 0
