@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from loopframe.llm import licences, mixing, packing, quality, simhash, winnowing
+from loopframe.llm import licences, mixing, packing, quality, simhash, toxicity, winnowing
 
 QUERIES = {
+    "op9_ordinal_toxicity": toxicity.op9_ordinal_toxicity,
     "op2_naive_bayes_support_vectors": quality.op2_naive_bayes_support_vectors,
     "op1_licence_sentences": licences.op1_licence_sentences,
     "op5_winnowing_fingerprints": winnowing.op5_winnowing_fingerprints,
