@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from loopframe.llm import licences, mixing, packing, quality, simhash, toxicity, winnowing
+from loopframe.llm import licences, mixing, packing, quality, secrets, simhash, toxicity, winnowing
 
 QUERIES = {
+    "op4_secret_findings": secrets.op4_secret_findings,
     "op9_ordinal_toxicity": toxicity.op9_ordinal_toxicity,
     "op2_naive_bayes_support_vectors": quality.op2_naive_bayes_support_vectors,
     "op1_licence_sentences": licences.op1_licence_sentences,
