@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from loopframe.llm import language, licences, mixing, packing, quality, secrets, simhash, toxicity, winnowing
+from loopframe.llm import hamming_index, language, licences, mixing, packing, quality, secrets, simhash, toxicity, winnowing
 
 QUERIES = {
+    "op6_multi_index_hashing": hamming_index.op6_multi_index_hashing,
     "op8_bayesian_language": language.op8_bayesian_language,
     "op4_secret_findings": secrets.op4_secret_findings,
     "op9_ordinal_toxicity": toxicity.op9_ordinal_toxicity,
