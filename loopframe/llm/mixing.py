@@ -62,8 +62,10 @@ def targets(sizes: DataFrame, *, weights=WEIGHTS, max_repeat: float = MAX_REPEAT
         "level",
         (F.sum("source_size").over(whole) * F.lit(share) - F.coalesce(F.sum("cap").over(until), F.lit(0.0)))
         / (F.sum("weight").over(whole) - F.coalesce(F.sum("weight").over(until), F.lit(0.0))),
-    ).withColumn("free", F.col("level") * F.col("weight") <= F.col("cap"))
-    return leveled.withColumn("level", F.min(F.when(F.col("free"), F.col("level"))).over(whole)).select(
+    ).withColumn("place", F.row_number().over(by_ratio)).withColumn("free", F.col("level") * F.col("weight") <= F.col("cap"))
+    # The level is that of the first source which stays below its cap there; the levels after it take free sources for capped ones.
+    first = F.min(F.when(F.col("free"), F.struct("place", "level"))).over(whole)
+    return leveled.withColumn("level", first["level"]).select(
         "source",
         "docs",
         "w_docs",
@@ -226,9 +228,9 @@ WITH sized AS (
 src AS (SELECT source, sum(size)::BIGINT AS source_size FROM sized GROUP BY source),
 w AS (SELECT *, 3.0::DOUBLE * source_size AS cap,
              ([5.0, 2.0, 1.0][(row_number() OVER (ORDER BY encode(source) NULLS LAST) - 1) % 3 + 1])::DOUBLE AS weight FROM src),
-lv AS (SELECT *, (sum(source_size) OVER ()::DOUBLE - coalesce(sum(cap) OVER before, 0.0)) / (sum(weight) OVER () - coalesce(sum(weight) OVER before, 0.0)) AS lev
+lv AS (SELECT *, row_number() OVER (ORDER BY cap / weight, encode(source) NULLS LAST) AS place, (sum(source_size) OVER ()::DOUBLE - coalesce(sum(cap) OVER before, 0.0)) / (sum(weight) OVER () - coalesce(sum(weight) OVER before, 0.0)) AS lev
        FROM w WINDOW before AS (ORDER BY cap / weight, encode(source) NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
-best AS (SELECT *, min(CASE WHEN lev * weight <= cap THEN lev END) OVER () AS level FROM lv),
+best AS (SELECT lv.*, (SELECT arg_min(lev, place) FROM lv WHERE lev * weight <= cap) AS level FROM lv),
 tg AS (SELECT source, source_size, coalesce(least(cap, level * weight), cap) AS target FROM best),
 pl AS (SELECT *, CASE WHEN source_size > 0 THEN least(floor(target / source_size), 3) ELSE 0 END::BIGINT AS certain FROM tg),
 ms AS (SELECT *, target - certain * source_size AS missing FROM pl),
