@@ -116,7 +116,7 @@ def train(labelled: DataFrame, *, text_col: str = "text", label_col: str = "labe
         languages, table = fit_table(pa.array(rows[text_col].fillna(""), type=pa.string()), list(rows[label_col]))
         yield pd.DataFrame({"languages": [languages], "table": [table.astype(np.float32).tobytes()]})
 
-    model = labelled.select(text_col, label_col).coalesce(1).mapInPandas(run, "languages array<string>, table binary").collect()
+    model = labelled.select(text_col, label_col).repartition(1).mapInPandas(run, "languages array<string>, table binary").collect()
     if not model:
         return [], np.zeros((SIZE, 0), dtype=np.float32)
     languages = list(model[0]["languages"])

@@ -113,7 +113,7 @@ def train(labelled: DataFrame, *, text_col: str = "text", label_col: str = "labe
         weights, bias, slope, offset = fit(pa.array(rows[text_col].fillna(""), type=pa.string()), rows[label_col].to_numpy(dtype=np.int64))
         yield pd.DataFrame({"weights": [weights.tobytes()], "bias": [bias], "slope": [slope], "offset": [offset]})
 
-    model = labelled.select(text_col, label_col).coalesce(1).mapInPandas(run, "weights binary, bias double, slope double, offset double").collect()
+    model = labelled.select(text_col, label_col).repartition(1).mapInPandas(run, "weights binary, bias double, slope double, offset double").collect()
     if not model:
         return fit(pa.array([], type=pa.string()), np.zeros(0, dtype=np.int64))
     return np.frombuffer(bytes(model[0]["weights"]), dtype=np.float32), model[0]["bias"], model[0]["slope"], model[0]["offset"]

@@ -119,7 +119,7 @@ def train(labelled: DataFrame, *, text_col: str = "text", label_col: str = "labe
         weights, thresholds = fit(pa.array(rows[text_col].fillna(""), type=pa.string()), rows[label_col].to_numpy(dtype=np.int64), graded=graded)
         yield pd.DataFrame({"weights": [weights.tobytes()], "thresholds": [list(map(float, thresholds))]})
 
-    model = labelled.select(text_col, label_col).coalesce(1).mapInPandas(run, "weights binary, thresholds array<double>").collect()
+    model = labelled.select(text_col, label_col).repartition(1).mapInPandas(run, "weights binary, thresholds array<double>").collect()
     if not model:
         return fit(pa.array([], type=pa.string()), np.zeros(0, dtype=np.int64))
     return np.frombuffer(bytes(model[0]["weights"]), dtype=np.float32), np.array(model[0]["thresholds"])
