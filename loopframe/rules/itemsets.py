@@ -168,7 +168,8 @@ def trie_counts(found: DataFrame, carts: DataFrame) -> DataFrame:
         for frame in frames:
             for cart in frame["cart"]:
                 walk(shared.value, list(cart), 0, ())
-        yield pd.DataFrame({"items": [list(k) for k in totals], "n": list(totals.values())})
+        if totals:
+            yield pd.DataFrame({"items": [list(k) for k in totals], "n": list(totals.values())})
 
     parts = carts.select("cart").mapInPandas(run, f"items {item}, n long")
     return parts.groupBy("items").agg(F.sum("n").alias("support"))
