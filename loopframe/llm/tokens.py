@@ -79,7 +79,7 @@ class Encoder:
 
     def __call__(self, text: str) -> bytes:
         """The general cut: before every space that a non-space follows."""
-        cuts = [self._cached("\r" + cut, cut) for cut in _GAP.split(text)]
+        cuts = [self._cached(" " + cut, cut) for cut in _GAP.split(text)]
         return np.fromiter(chain.from_iterable(cuts), dtype="<u4").tobytes()
 
     def _word(self, word: str) -> list[int] | None:
