@@ -98,7 +98,12 @@ def _slice(rows_per_slice: int):
 
 
 def _on_source(left: DataFrame, right: DataFrame) -> DataFrame:
-    """Join per-source rows to ``left``; Spark broadcasts them where they are few and splits a hot source where not."""
+    """Join per-source rows to ``left``.
+
+    ``right`` is a written table of one row per source, so Spark knows its size:
+    it broadcasts it under the session's threshold, without moving a document, and
+    splits a hot source's rows where it must join by sorting.
+    """
     renamed = right.withColumnRenamed("source", "_source")
     return left.join(renamed, F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
 
@@ -126,14 +131,15 @@ def draw_plan(sized: DataFrame, *, weights, max_repeat: int, share: float, rows_
     )
     slices = keyed.groupBy("source", "slice").agg(F.sum("size").alias("slice_size"), F.max("missing").alias("missing"))
     upto = Window.partitionBy("source").orderBy("slice").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    crossed = (  # the one slice of a source in which its missing words run out
+    crossed = materialise(  # the one slice of a source in which its missing words run out
         slices.withColumn("run", F.sum("slice_size").over(upto))
         .withColumn("before", F.col("run") - F.col("slice_size"))
         .filter((F.col("before") <= F.col("missing")) & (F.col("run") > F.col("missing")))
-        .select(F.col("source").alias("c_source"), F.col("slice").alias("c_slice"), "before")
+        .select(F.col("source").alias("c_source"), F.col("slice").alias("c_slice"), "before"),
+        "mix-slices",
     )
     in_slice = Window.partitionBy("source").orderBy("key").rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    cut = (
+    cut = materialise(
         keyed.join(crossed, F.col("source").eqNullSafe(F.col("c_source")) & (F.col("slice") == F.col("c_slice")))
         .withColumn("run", F.col("before") + F.sum("size").over(in_slice))  # a range: equal keys go together
         .groupBy("source")
@@ -141,7 +147,8 @@ def draw_plan(sized: DataFrame, *, weights, max_repeat: int, share: float, rows_
             F.max(F.when(F.col("run") <= F.col("missing"), F.col("key"))).alias("in_key"),
             F.min(F.when(F.col("run") > F.col("missing"), F.col("key"))).alias("out_key"),
             F.coalesce(F.max(F.when(F.col("run") <= F.col("missing"), F.col("run"))), F.max("before")).alias("got"),
-        )
+        ),
+        "mix-cuts",
     )
     gap = F.col("missing") - F.col("got")
     closing = (  # of the documents outside, the one whose size is nearest to what is still missing
@@ -154,8 +161,11 @@ def draw_plan(sized: DataFrame, *, weights, max_repeat: int, share: float, rows_
     cuts = cut.join(closing, F.col("source").eqNullSafe(F.col("c_source"))).select(
         F.col("source").alias("x_source"), "out_key", "close_key"
     )
-    return plan.join(cuts, F.col("source").eqNullSafe(F.col("x_source")), "left").select(
-        "source", "docs", "w_docs", "source_size", "target", "certain", "f", "out_key", "close_key"
+    return materialise(
+        plan.join(cuts, F.col("source").eqNullSafe(F.col("x_source")), "left").select(
+            "source", "docs", "w_docs", "source_size", "target", "certain", "f", "out_key", "close_key"
+        ),
+        "mix-plan",
     )
 
 
