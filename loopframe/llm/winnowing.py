@@ -29,28 +29,33 @@ MOST_RANGES = 1 << 16
 _PLACES = 2147483647
 
 
-def winnow(text: Column, *, gram: int = GRAM, window: int = WINDOW) -> Column:
-    """The kept hashes of a text, in order of place, each with its place, packed into integers."""
+def window_minima(data: Column, *, gram: int = GRAM, window: int = WINDOW) -> Column:
+    """The least hash of every window of binary ``data``, each with its place, packed into integers."""
     if window % 4:
         raise ValueError("window must be a multiple of 4")
 
-    def kept(b: Column) -> Column:
+    def of_runs(b: Column) -> Column:
         runs = F.greatest(F.octet_length(b) - (gram - 1), F.lit(1))
         hashes = F.transform(
             F.sequence(F.lit(1), runs),
             lambda i: F.shiftleft(F.xxhash64(b.substr(i, F.lit(gram))).bitwiseAND(F.lit(4294967295)), 31).bitwiseOR(F.lit(_PLACES) - i),
         )
-        return _bind(hashes, minima)
+        return _bind(hashes, of_fours)
 
-    def minima(h: Column) -> Column:
+    def of_fours(h: Column) -> Column:
         fours = F.transform(F.sequence(F.lit(0), F.size(h) - 1), lambda i: F.least(*[F.get(h, i + d) for d in range(4)]))
-        return _bind(fours, windows)
+        return _bind(fours, of_windows)
 
-    def windows(m: Column) -> Column:
+    def of_windows(m: Column) -> Column:
         starts = F.sequence(F.lit(0), F.greatest(F.size(m) - window, F.lit(0)))
-        return F.array_distinct(F.transform(starts, lambda i: F.least(*[F.get(m, i + d) for d in range(0, window, 4)])))
+        return F.transform(starts, lambda i: F.least(*[F.get(m, i + d) for d in range(0, window, 4)]))
+
+    return F.when(F.octet_length(data) > 0, _bind(data, of_runs)).otherwise(F.expr("cast(array() as array<bigint>)"))
 
-    return F.when(F.length(text) > 0, _bind(text.cast("binary"), kept)).otherwise(F.expr("cast(array() as array<bigint>)"))
+
+def winnow(text: Column, *, gram: int = GRAM, window: int = WINDOW) -> Column:
+    """The kept hashes of a text, in order of place, each with its place."""
+    return F.array_distinct(window_minima(text.cast("binary"), gram=gram, window=window))
 
 
 def _bind(value: Column, body) -> Column:
@@ -144,16 +149,29 @@ def edited_likeness(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     frame, order = next_documents(docs, id_col=id_col, text_col=text_col)
     length = F.char_length("_text")
     quarter = F.floor(F.col("n_chars") / 4).cast("int")
-    edited = F.concat(
-        F.substring(F.col("_text"), F.lit(1), (F.col("n_chars") - quarter).cast("int")), F.substring(F.col("_next"), F.lit(1), quarter)
-    )
+    start = F.substring(F.col("_text"), F.lit(1), (F.col("n_chars") - quarter).cast("int"))
+    edited = F.concat(F.col("_start"), F.substring(F.col("_next"), F.lit(1), quarter))
+    # Windows that lie in the part both texts share have the same minima; only the others are hashed again.
+    reach = gram + window - 1
+    shared = F.greatest(F.octet_length("_start") - (reach - 1), F.lit(0))
+    rest = F.when(
+        F.col("_shared") < F.greatest(F.octet_length("_edited") - (reach - 1), F.lit(1)),
+        F.transform(
+            window_minima(F.col("_edited").cast("binary").substr(F.col("_shared") + 1, F.octet_length("_edited")), gram=gram, window=window),
+            lambda v: v - F.col("_shared"),  # places are counted down
+        ),
+    ).otherwise(F.expr("cast(array() as array<bigint>)"))
     both = (
         frame.withColumn("_next", F.lead("_text").over(order))
         .withColumn("n_chars", length.cast("long"))
+        .withColumn("_start", start)
         .withColumn("_edited", F.when(~F.col("_guest"), edited).otherwise(F.lit("")))
-        .drop("_next")
-        .withColumn("_kept", winnow(F.col("_text"), gram=gram, window=window))
-        .withColumn("_edited_kept", winnow(F.col("_edited"), gram=gram, window=window))
+        .withColumn("_shared", F.when(~F.col("_guest"), shared).otherwise(F.lit(0)))
+        .drop("_next", "_start")
+        .withColumn("_minima", window_minima(F.col("_text").cast("binary"), gram=gram, window=window))
+        .withColumn("_edited_kept", F.array_distinct(F.concat(F.slice("_minima", F.lit(1), F.col("_shared")), rest)))
+        .withColumn("_kept", F.array_distinct("_minima"))
+        .drop("_minima", "_shared")
         .withColumn("_hashes", hashes(F.col("_kept")))
         .withColumn("_next_hashes", F.lead("_hashes").over(order))
     )
