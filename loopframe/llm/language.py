@@ -39,6 +39,7 @@ from pyspark.sql import functions as F
 
 from loopframe.core.state import materialise
 from loopframe.llm.features import slices
+from loopframe.llm.sampling import bounded_sample
 
 TRAIN_ROWS = 4000
 SIZE = 1 << 15
@@ -123,14 +124,11 @@ def train(labelled: DataFrame, *, text_col: str = "text", label_col: str = "labe
     return languages, np.frombuffer(bytes(model[0]["table"]), dtype=np.float32).reshape(SIZE, len(languages))
 
 
-def sample(docs: DataFrame, *, text_col: str = "text", label_col: str = "lang", rows: int = TRAIN_ROWS) -> DataFrame:
-    """(text, label) of at most ``rows`` labelled texts: those with the least hash."""
-    return (
-        docs.filter(F.col(label_col).isNotNull() & (F.length(text_col) > 0))
-        .select(F.col(text_col).alias("text"), F.col(label_col).alias("label"))
-        .orderBy(F.xxhash64("text", "label"))
-        .limit(rows)
-    )
+def sample(docs: DataFrame, *, text_col: str = "text", label_col: str = "lang", id_col: str | None = None, rows: int = TRAIN_ROWS) -> DataFrame:
+    """(text, label) of at most ``rows`` labelled texts, chosen by a hash of their id (or of the text)."""
+    labelled = docs.filter(F.col(label_col).isNotNull())
+    chosen = bounded_sample(labelled, rows, id_col or text_col)
+    return chosen.filter(F.length(text_col) > 0).select(F.col(text_col).alias("text"), F.col(label_col).alias("label"))
 
 
 def host_of(url: Column) -> Column:
@@ -284,9 +282,9 @@ def identify_pages(pages: DataFrame, model) -> DataFrame:
     return found.select("page_id", "host", "declared", "language", "posterior", "text_language")
 
 
-def keep_identified(docs: DataFrame, *, text_col: str = "text", source_col: str = "source", label_col: str = "lang") -> DataFrame:
+def keep_identified(docs: DataFrame, *, text_col: str = "text", source_col: str = "source", label_col: str = "lang", id_col: str = "doc_id") -> DataFrame:
     """The documents whose language is found, with the columns of ``docs``; ``source`` is their host, their label the declaration."""
-    model = train(sample(docs, text_col=text_col, label_col=label_col))
+    model = train(sample(docs, text_col=text_col, label_col=label_col, id_col=id_col))
     inner = docs.select(
         F.struct("*").alias("_doc"),
         F.col(text_col).alias("_words"),
@@ -300,6 +298,6 @@ def keep_identified(docs: DataFrame, *, text_col: str = "text", source_col: str
 
 
 def op8_bayesian_language(spark, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("text", "lang")
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang")
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
-    return identify_pages(pages, train(sample(docs)))
+    return identify_pages(pages, train(sample(docs, id_col="doc_id")))

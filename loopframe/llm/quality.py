@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from loopframe.llm import features
+from loopframe.llm.sampling import bounded_sample
 
 TRAIN_ROWS = 10_000
 HOW = {"starts": (), "shape_grams": 3}
@@ -139,12 +140,8 @@ def score(docs: DataFrame, model, *, id_col: str = "doc_id", text_col: str = "te
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, *, id_col: str = "doc_id", text_col: str = "text", rows: int = TRAIN_ROWS) -> DataFrame:
     """(text, label) of at most ``rows`` labelled documents outside the held-out third."""
-    chosen = (
-        labels.filter(F.col(label).isNotNull() & (F.crc32(F.col(id_col).cast("string")) % 3 != 1))
-        .select(id_col, F.col(label).cast("int").alias("label"))
-        .orderBy(F.xxhash64(id_col), id_col, "label")
-        .limit(rows)
-    )
+    outside = labels.filter(F.col(label).isNotNull() & (F.crc32(F.col(id_col).cast("string")) % 3 != 1))
+    chosen = bounded_sample(outside.select(id_col, F.col(label).cast("int").alias("label")), rows, id_col)
     # At most ``rows`` ids are broadcast, whatever the size of the corpus.
     return docs.select(id_col, text_col).join(F.broadcast(chosen), id_col).select(text_col, "label")
 
