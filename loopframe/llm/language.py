@@ -39,6 +39,7 @@ from pyspark.sql import functions as F
 
 from loopframe.core.state import materialise
 from loopframe.llm.features import slices
+from loopframe.llm.memory import give_back
 from loopframe.llm.sampling import bounded_sample
 
 TRAIN_ROWS = 4000
@@ -168,6 +169,8 @@ def evidence(rows: DataFrame, model, *, text_col: str) -> DataFrame:
             scores, letters = text_scores(array.slice(lo, hi - lo), shared.value)
             out.extend((TEMPER * scores).tolist())
             seen.extend(letters.tolist())
+        del array
+        give_back()
         return pd.DataFrame({"scores": out, "letters": seen})
 
     kept = [c for c in rows.columns if c != text_col]

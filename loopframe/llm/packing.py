@@ -36,6 +36,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from loopframe.core.state import materialise
+from loopframe.llm.memory import give_back
 from loopframe.llm.tokens import encoder, vocabulary
 
 END_ID = 2
@@ -72,6 +73,9 @@ def token_pieces(
                     rows = []
             if rows:
                 yield record(rows, batch.schema.field(0).type)
+            del texts, rows
+        encode.cuts.clear()  # the worker may serve other stages next
+        give_back()
 
     def record(rows, id_arrow):
         columns = list(zip(*rows, strict=True))

@@ -31,6 +31,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from loopframe.llm.memory import give_back
+
 TRAIN_FINDINGS = 4000
 CANDIDATE = re.compile(rb"[A-Za-z0-9+/_\-]{16,}={0,2}")
 _NEAR = 32
@@ -280,6 +282,8 @@ def redact(docs: DataFrame, *, text_col: str = "text", path_col: str = "source",
                     parts += [text[at:a], put]
                     at = b
             out.append(b"".join([*parts, text[at:]]).decode("utf-8", "replace"))
+        del raw
+        give_back()
         return pd.Series(out, dtype=object)
 
     done = docs.withColumn(text_col, cleaned(F.col(text_col).cast("binary"), F.col(path_col).cast("string")))

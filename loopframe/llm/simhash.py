@@ -35,6 +35,7 @@ from pyspark.sql import functions as F
 
 from loopframe.cluster.components import connected_components
 from loopframe.core.state import materialise
+from loopframe.llm.memory import give_back
 
 SEED = 42
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -61,7 +62,9 @@ def fingerprint_column(text_col, shingle: int = 4):
 
     @F.pandas_udf("long")
     def fingerprints(texts: pd.Series) -> pd.Series:
-        return pd.Series(np.array([simhash64(t, shingle) for t in texts], dtype=np.uint64).view(np.int64))
+        made = pd.Series(np.array([simhash64(t, shingle) for t in texts], dtype=np.uint64).view(np.int64))
+        give_back()
+        return made
 
     return fingerprints(F.col(text_col).cast("binary"))
 
@@ -148,16 +151,15 @@ def links(fingerprints: DataFrame, column: str = "fp", *, max_bits: int = 4) ->
     return lists.mapInArrow(_walk(max_bits, shared), "src long, dst long")
 
 
-def _classed(docs: DataFrame, id_col: str, text_col: str, shingle: int, max_bits: int) -> DataFrame:
-    """``docs`` with ``_fp``, ``_label`` (one value per class) and ``component_id``."""
-    tagged = materialise(docs.withColumn("_fp", fingerprint_column(text_col, shingle)), "simhash")
+def _classes(tagged: DataFrame, id_col: str, max_bits: int) -> DataFrame:
+    """(_fp, _label, component_id): the class of each distinct fingerprint of a written table."""
     distinct = tagged.groupBy("_fp").agg(F.min(id_col).alias("_first"))
     labels = connected_components(links(distinct, "_fp", max_bits=max_bits))
     classed = distinct.join(labels, F.col("_fp") == F.col("id"), "left").select(
         "_fp", "_first", F.coalesce("label", "_fp").alias("_label")
     )
     named = classed.groupBy("_label").agg(F.min("_first").alias("component_id"))
-    return tagged.join(classed.join(named, "_label").select("_fp", "_label", "component_id"), "_fp")
+    return classed.join(named, "_label").select("_fp", "_label", "component_id")
 
 
 def near_duplicates(
@@ -167,19 +169,24 @@ def near_duplicates(
     for name in ("fingerprint", "component_id", "_fp", "_label"):
         if name in docs.columns:
             raise ValueError(f"the input already has a column {name}")
-    return _classed(docs, id_col, text_col, shingle, max_bits).select(
+    tagged = materialise(docs.withColumn("_fp", fingerprint_column(text_col, shingle)), "simhash")
+    return tagged.join(_classes(tagged, id_col, max_bits).drop("_label"), "_fp").select(
         *docs.columns, F.lpad(F.lower(F.hex("_fp")), 16, "0").alias("fingerprint"), "component_id"
     )
 
 
 def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, max_bits: int = 4) -> DataFrame:
-    """One document of each class, the one with its least id; the columns of ``docs``."""
-    return (
-        _classed(docs, id_col, text_col, shingle, max_bits)
-        .filter(F.col(id_col).eqNullSafe(F.col("component_id")))
-        .dropDuplicates(["_label"])
-        .select(*docs.columns)
-    )
+    """One document of each class, the one with its least id; the columns of ``docs``.
+
+    Rows get numbers when they are written, and which of them stay is decided on
+    ids and fingerprints alone: texts are moved at most once, by the last join.
+    """
+    rows = docs.withColumn("_fp", fingerprint_column(text_col, shingle)).withColumn("_row", F.monotonically_increasing_id())
+    tagged = materialise(rows, "simhash")
+    place = F.struct(F.col(id_col).isNull().alias("n"), F.col(id_col).alias("id"), F.col("_row").alias("row"))
+    first = tagged.select(id_col, "_fp", "_row").join(_classes(tagged, id_col, max_bits), "_fp").groupBy("_label").agg(F.min(place).alias("p"))
+    stay = materialise(first.select(F.col("p.row").alias("_row")), "simhash-kept")
+    return tagged.join(stay, "_row", "left_semi").select(*docs.columns)
 
 
 def op10_simhash_near_duplicates(spark, sf_dir: str) -> DataFrame:
