@@ -46,30 +46,25 @@ def procedural_kmeans(points: DataFrame, k: int = 5, *, iterations: int = 100) -
 
 
 def procedural_dbscan(points: DataFrame, eps: float, min_points: int, *, graph: DataFrame) -> DataFrame:
-    """One new cluster per pass, grown from one seed breadth first; its passes follow each other, which is why it does not scale."""
+    """One new cluster per pass, grown from one seed breadth first; its passes follow each other, which is why it does not scale.
+
+    The driver holds the id and cluster of every point that has a neighbour; each step of a pass is one scan of the graph.
+    """
     graph = materialise(graph, "proc-graph")
     counts = graph.groupBy("src").agg(F.count(F.lit(1)).alias("n"))
-    paired = graph.filter("src <> dst")
-    alone = points.select("id").join(paired.select(F.col("src").alias("id")).distinct(), "id", "left_anti").select("id", F.col("id").alias("clusterid"))
-    left = materialise(paired.select(F.col("src").alias("id")).distinct(), "proc-left")
-    parts = [alone]
-    while True:
-        seed = left.agg(F.min("id")).first()[0]
-        if seed is None:
-            break
-        reached = front = points.sparkSession.createDataFrame([(seed,)], "id long")
-        while True:
-            step = paired.join(front.withColumnRenamed("id", "src"), "src").select(F.col("dst").alias("id")).distinct().join(reached, "id", "left_anti")
-            front = materialise(step, "proc-front")
-            if front.isEmpty():
-                break
-            reached = materialise(reached.union(front), "proc-reached")
-        parts.append(reached.select("id", F.lit(seed).cast("long").alias("clusterid")))
-        left = materialise(left.join(reached, "id", "left_anti"), "proc-left")
-    labels = parts[0]
-    for p in parts[1:]:
-        labels = labels.union(p)
-    return points.join(labels, "id").join(counts, F.col("id") == F.col("src")).select("id", "x", "y", "clusterid", (F.col("n") < min_points).alias("noise"))
+    paired = materialise(graph.filter("src <> dst").coalesce(4), "proc-paired")
+    label = {}
+    for seed in sorted(r[0] for r in paired.select("src").distinct().collect()):
+        if seed in label:
+            continue
+        label[seed], front = seed, [seed]
+        while front:
+            reached = {r[0] for r in paired.filter(F.col("src").isin(front)).select("dst").collect()}
+            front = [k for k in reached if k not in label]
+            label.update(dict.fromkeys(front, seed))
+    labels = materialise(points.sparkSession.createDataFrame(list(label.items()), "_id long, _label long"), "proc-labels")
+    joined = points.join(labels, F.col("id") == F.col("_id"), "left").withColumn("clusterid", F.coalesce("_label", F.col("id").cast("long")))
+    return joined.join(counts, F.col("id") == F.col("src")).select("id", "x", "y", "clusterid", (F.col("n") < min_points).alias("noise"))
 
 
 def procedural_apriori(sales: DataFrame, min_support: int) -> DataFrame:
