@@ -30,3 +30,14 @@ def test_procedural_dbscan_takes_every_point(spark):
     from loopframe.registry.oracles import ORACLES
 
     assert equal(spark, "dbscan_procedural_part", ORACLES["dbscan_part_fixpoint"]) == spark.read.parquet(str(FOLDER / "part.parquet")).count()
+
+
+@pytest.mark.parametrize(("name", "view", "hops"), [("closure_user_hops3", "edges_user_multi", 3), ("closure_supp_reach", "edges_supp", 120)])
+def test_closures_take_every_edge_and_its_cycles(spark, name, view, hops):
+    from loopframe.registry.oracles import _closure
+    from loopframe.sources.views import sql_of
+
+    assert equal(spark, name, _closure(sql_of(view), hops)) > 20
+    import __spark_entry__ as entry
+
+    assert entry.queries()[name](spark, str(FOLDER)).filter("src = dst").count() > 0
