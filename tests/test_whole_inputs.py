@@ -41,3 +41,10 @@ def test_closures_take_every_edge_and_its_cycles(spark, name, view, hops):
     import __spark_entry__ as entry
 
     assert entry.queries()[name](spark, str(FOLDER)).filter("src = dst").count() > 0
+
+
+def test_item_sets_take_every_cart(spark):
+    from loopframe.registry.oracles import _SETS, _levels
+    from loopframe.sources.views import sql_of
+
+    assert equal(spark, "apriori_supp_s5", _levels(sql_of("sales_supp"), "5", 8) + _SETS) > 10
