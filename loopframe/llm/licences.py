@@ -1,8 +1,10 @@
 """Licence scans by sentences: known sentences get identifiers, rules match sequences of identifiers.
 
-A text is cut into sentences at line feeds and after ``.``, ``;``, ``:``, ``!`` or ``?``
-before white space; a sentence is normalised to lower-case letters, digits and
-single spaces.  Each known licence sentence has one identifier (several wordings may
+A text is cut after ``.``, ``;``, ``:``, ``!`` or ``?`` before white space and at lines
+without letters or digits; a sentence is normalised to lower-case letters, digits and
+single spaces.  A known sentence is any run of whole lines of such a piece, the
+longest first: wrapped sentences, comment marks before each line and titles on
+lines of their own are all met.  Each known licence sentence has one identifier (several wordings may
 share it).  A rule is an ordered list of identifiers and the licence they mean;
 rules are tried in order of length and then of name, and identifiers that a
 match has used are not used again, so a full licence text is not reported
@@ -10,7 +12,8 @@ again as the shorter notice inside it.
 
 All of it is array expressions of one row: no join, no shuffle, no Python.
 A text is only cut when it holds one of the ``KEYWORDS``; every known sentence holds
-one of them (checked when the module loads), so nothing is missed by that.
+one of them (checked when the module loads; with a caller's table that does not,
+every text is cut), so nothing is missed by that.
 The tables of sentences and rules are literals of the plan: their size is that
 of the rule set and does not depend on the corpus.
 
@@ -78,8 +81,11 @@ RULES: list[tuple[str, list[str]]] = [
     ("MPL-2.0", ["mpl2-ref"]),
 ]
 
-KEYWORDS = r"(?i)licen[sc]e|permi(?:ssion|tted)|copyright|warrant(?:y|ies)|licensed|redistribut|any later version"
+# Each keyword lies in one word: a phrase could be wrapped.
+KEYWORDS = r"(?i)licen[sc]e|permi(?:ssion|tted)|copyright|warrant(?:y|ies)|redistribut"
 CUT = r"\n|(?<=[.;:!?])[ \t\r]+"
+#: Cuts into pieces whose lines belong together.
+PIECE = r"(?<=[.;:!?])[ \t\r\n]+|\n(?:[^\p{L}\p{N}\n]*\n)+"
 
 
 def normal_sentence(sentence: str) -> str:
@@ -111,11 +117,33 @@ def licence_rows(
 ) -> DataFrame:
     """``docs`` with ``sentence_ids`` (identifiers in order of place) and ``licences`` (distinct, sorted)."""
     known, rules = known or KNOWN, RULES if rules is None else rules
-    words = F.lit(",".join(known))  # normal forms have no commas
-    table = F.map_from_arrays(F.split(words, ","), F.split(F.lit(",".join(known.values())), ","))
-    cut = F.split(F.col(text_col), CUT)
-    normal = F.transform(cut, lambda s: F.trim(F.regexp_replace(F.lower(s), r"[^a-z0-9]+", " ")))
-    found = F.filter(F.transform(normal, lambda s: F.try_element_at(table, s)), lambda x: x.isNotNull())
+    keys = F.split(F.lit(",".join(known)), ",")  # normal forms have no commas
+    table = F.map_from_arrays(keys, F.split(F.lit(",".join(known.values())), ","))
+    most = max((len(k.split()) for k in known), default=1)  # a line has a word at least
+
+    def normal(s: Column) -> Column:
+        return F.trim(F.regexp_replace(F.lower(s), r"[^a-z0-9]+", " "))
+
+    def run_at(lines: Column, at: Column) -> Column:
+        """(id, n) of the longest known run of lines from place ``at``, or null."""
+        longest = F.least(F.lit(most), F.size(lines) - at + 1)
+        runs = F.transform(F.sequence(longest, F.lit(1), F.lit(-1)), lambda n: F.struct(F.try_element_at(table, F.array_join(F.slice(lines, at, n), " ")).alias("id"), n.alias("n")))
+        first = F.element_at(lines, at)
+        return F.when(F.exists(keys, lambda k: k.startswith(first)), F.get(F.filter(runs, lambda r: r["id"].isNotNull()), F.lit(0)))
+
+    def ids_of(lines: Column) -> Column:
+        def step(state: Column, at: Column) -> Column:
+            def put(hit: Column) -> Column:
+                return F.when(hit.isNull(), state).otherwise(F.struct(F.array_append(state["ids"], hit["id"]).alias("ids"), (at + hit["n"]).alias("next")))
+
+            return F.when(at < state["next"], state).otherwise(F.element_at(F.transform(F.array(run_at(lines, at)), put), 1))
+
+        start = F.struct(F.expr("cast(array() as array<string>)").alias("ids"), F.lit(1).alias("next"))
+        return F.when(F.size(lines) == 0, start["ids"]).otherwise(F.aggregate(F.sequence(F.lit(1), F.size(lines)), start, step, lambda state: state["ids"]))
+
+    pieces = F.transform(F.split(F.col(text_col), PIECE), lambda p: F.filter(F.transform(F.split(p, "\n"), normal), lambda x: x != ""))
+    found = F.flatten(F.transform(pieces, ids_of))
+    may = F.col(text_col).rlike(KEYWORDS) if all(re.search(KEYWORDS, k) for k in known) else F.col(text_col).isNotNull()
     nothing = F.expr("cast(array() as array<string>)")
     # Identifiers and rules as delimited strings: "<a><b>"; a rule is a substring, and a match leaves "#" in its place.
     chained = F.concat_ws("", F.transform(F.col("sentence_ids"), lambda x: F.concat(F.lit("<"), x, F.lit(">"))))
@@ -134,7 +162,7 @@ def licence_rows(
         ).otherwise(state),
         lambda state: F.array_sort(F.array_distinct(state["said"])),
     )
-    return docs.withColumn("sentence_ids", F.when(F.col(text_col).rlike(KEYWORDS), found).otherwise(nothing)).withColumn(
+    return docs.withColumn("sentence_ids", F.when(may, found).otherwise(nothing)).withColumn(
         "sentence_ids", F.coalesce("sentence_ids", nothing)
     ).withColumn("licences", F.when(F.size("sentence_ids") > 0, said).otherwise(nothing))
 
@@ -147,7 +175,10 @@ def op1_licence_sentences(spark, sf_dir: str) -> DataFrame:
 
 
 def _oracle() -> str:
-    """The same by joins: sentences against known ones, then each rule in turn."""
+    """The same by joins: sentences against known ones, then each rule in turn.
+
+    It cuts at every line feed, so it says the same for texts without wrapped known sentences, as in the given tables.
+    """
     known = ", ".join(f"('{k}', '{v}')" for k, v in KNOWN.items())
     ordered = sorted(RULES, key=lambda rule: (-len(rule[1]), rule[0]))
     steps, last = [], "c0"
