@@ -57,6 +57,22 @@ def materialise_table(df: DataFrame, label: str = "state", partition_by: list[st
     return Table(spark, path, df.schema)
 
 
+def laid_out(df: DataFrame, label: str, keys: list[str], parts: int | None = None) -> DataFrame:
+    """Write ``df`` once, dealt and bucketed by ``keys``: later joins and groupings by these keys leave its rows where they are.
+
+    ``parts`` buckets (the session's number of shuffle partitions if not given).
+    The catalogue's entry goes at once, the files in the shared folder stay.
+    """
+    spark = df.sparkSession
+    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    name = f"{label.replace('-', '_')}_{uuid.uuid4().hex}"
+    df.repartition(parts, *keys).write.option("path", f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}").bucketBy(parts, *keys).saveAsTable(name)
+    written = spark.table(name)
+    written.schema  # noqa: B018  resolved before the entry goes
+    spark.sql(f"DROP TABLE {name}")
+    return written
+
+
 def materialise(df: DataFrame, label: str = "state") -> DataFrame:
     """Write ``df`` once to the shared folder and return a scan of what was written.
 
