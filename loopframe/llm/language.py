@@ -116,6 +116,8 @@ def train(labelled: DataFrame, *, text_col: str = "text", label_col: str = "labe
         rows = pd.concat(list(frames), ignore_index=True)
         rows = rows.sort_values(list(rows.columns), kind="stable")
         languages, table = fit_table(pa.array(rows[text_col].fillna(""), type=pa.string()), list(rows[label_col]))
+        del rows
+        give_back()
         yield pd.DataFrame({"languages": [languages], "table": [table.astype(np.float32).tobytes()]})
 
     model = labelled.select(text_col, label_col).repartition(1).mapInPandas(run, "languages array<string>, table binary").collect()
@@ -199,8 +201,9 @@ def identify(
 ) -> DataFrame:
     """``rows`` without the text, with ``language``, ``posterior`` and ``text_language``.
 
-    Groups are joined back by host: a host with a large share of all rows is one
-    row on its side of that join, and Spark broadcasts it or splits the rows.
+    Groups are written, one row per host, before they are joined back: Spark then
+    knows their size, broadcasts them under the session's threshold without
+    moving a row, and splits the rows of a hot host where it must join by sorting.
     """
     languages = model[0]
     if not languages:
@@ -216,12 +219,13 @@ def identify(
         "language",
     )
     host = _soft_counts(scored, [suffix_col, domain_col, host_col], languages)
+    host = materialise(host, "language-hosts")
     everything = host.agg(*[F.sum(f"n{k}").alias(f"n{k}") for k in span]).first()
     total = sum(everything[k] or 0.0 for k in span)
     base = [((everything[k] or 0.0) + 1.0) / (total + len(languages)) for k in span]
     suffix = host.groupBy(suffix_col).agg(*[F.sum(f"n{k}").alias(f"s{k}") for k in span])
     domain = host.groupBy(suffix_col, domain_col).agg(*[F.sum(f"n{k}").alias(f"d{k}") for k in span])
-    groups = (
+    groups = materialise(
         host.join(suffix, suffix_col)
         .join(domain, [suffix_col, domain_col])
         .select(
@@ -234,7 +238,8 @@ def identify(
                     strength,
                 )
             ).alias("_parent"),
-        )
+        ),
+        "language-groups",
     )
     joined = scored.join(groups, F.col(host_col) == F.col("_host"), "left")
     without = [F.greatest(F.coalesce(F.col(f"_n{k}"), F.lit(0.0)) - F.get("_soft", F.lit(k)), F.lit(0.0)) for k in span]
