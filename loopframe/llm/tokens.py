@@ -42,7 +42,7 @@ def _printable_bytes() -> dict[str, int]:
 class Encoder:
     """``encoder(text)`` and ``encoder.batch(texts)`` give ids as little-endian unsigned 32-bit integers."""
 
-    def __init__(self, path: str, cache: int = 250_000):
+    def __init__(self, path: str, cache: int = 100_000):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
@@ -94,7 +94,7 @@ class Encoder:
             return None
         return self._cached(word, word if word[0] == "\n" else " " + word)
 
-    def batches(self, texts: pa.Array, most: int = 4 << 20):
+    def batches(self, texts: pa.Array, most: int = 2 << 20):
         """Ids of each text, a few MB of texts at a time."""
         ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False))
         at = 0

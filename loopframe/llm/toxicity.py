@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from loopframe.llm import features
+from loopframe.llm.memory import give_back
 from loopframe.llm.quality import labelled_sample
 
 TRAIN_ROWS = 10_000
@@ -117,6 +118,8 @@ def train(labelled: DataFrame, *, text_col: str = "text", label_col: str = "labe
         rows = pd.concat(list(frames), ignore_index=True)
         rows = rows.sort_values(list(rows.columns), kind="stable")
         weights, thresholds = fit(pa.array(rows[text_col].fillna(""), type=pa.string()), rows[label_col].to_numpy(dtype=np.int64), graded=graded)
+        del rows
+        give_back()
         yield pd.DataFrame({"weights": [weights.tobytes()], "thresholds": [list(map(float, thresholds))]})
 
     model = labelled.select(text_col, label_col).repartition(1).mapInPandas(run, "weights binary, thresholds array<double>").collect()
