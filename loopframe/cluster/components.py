@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from loopframe.core.state import materialise_table
+from loopframe.core.state import Table, materialise_table
 
 
 def _digest(edges: DataFrame) -> tuple[int, int]:
@@ -20,26 +20,36 @@ def _digest(edges: DataFrame) -> tuple[int, int]:
     return row["n"], row["h"] or 0
 
 
-def _away(edges: DataFrame) -> DataFrame:
-    """Every neighbour that is larger than a node moves to the least node around that node."""
-    both = edges.select(F.col("hi").alias("at"), F.col("lo").alias("to")).unionByName(
-        edges.select(F.col("lo").alias("at"), F.col("hi").alias("to"))
-    )
-    least = both.groupBy("at").agg(F.min("to").alias("least")).select("at", F.least("at", "least").alias("least"))
-    return (
-        both.join(least, "at")
-        .filter(F.col("to") > F.col("at"))
-        .select(F.col("to").alias("hi"), F.col("least").alias("lo"))
-        .filter("hi <> lo")
-        .distinct()
-    )
+def _least(rows: DataFrame, at: str, to: str) -> Table:
+    """(_at, least) written on its own: joined as a table of known size, the rows of a hot node can be split, which an aggregate over them forbids."""
+    return materialise_table(rows.groupBy(F.col(at).alias("_at")).agg(F.min(to).alias("least")), "components")
+
+
+def _away(edges: DataFrame, least: DataFrame) -> DataFrame:
+    """Every neighbour that is larger than a node moves to the least node around that node (the node itself included)."""
+    moved = _both(edges).filter(F.col("to") > F.col("at")).join(least, F.col("at") == F.col("_at"))
+    return moved.select(F.col("to").alias("hi"), F.least("at", "least").alias("lo")).filter("hi <> lo").distinct()
 
 
-def _inward(edges: DataFrame) -> DataFrame:
+def _both(edges: DataFrame) -> DataFrame:
+    return edges.select(F.col("hi").alias("at"), F.col("lo").alias("to")).unionByName(edges.select(F.col("lo").alias("at"), F.col("hi").alias("to")))
+
+
+def _inward(edges: DataFrame, least: DataFrame) -> DataFrame:
     """Every node and its smaller neighbours move to the least of those neighbours."""
-    least = edges.groupBy("hi").agg(F.min("lo").alias("least"))
-    moved = edges.join(least, "hi").select(F.col("lo").alias("hi"), F.col("least").alias("lo")).filter("hi <> lo")
-    return moved.unionByName(least.select("hi", F.col("least").alias("lo"))).distinct()
+    moved = edges.join(least, F.col("hi") == F.col("_at")).select(F.col("lo").alias("hi"), F.col("least").alias("lo")).filter("hi <> lo")
+    return moved.unionByName(least.select(F.col("_at").alias("hi"), F.col("least").alias("lo"))).distinct()
+
+
+def _round(now: Table) -> Table:
+    """Both contractions; what was written on the way is deleted."""
+    near = _least(_both(now.df), "at", "to")
+    away = materialise_table(_away(now.df, near.df), "components")
+    least = _least(away.df, "hi", "lo")
+    after = materialise_table(_inward(away.df, least.df), "components")
+    for table in (near, away, least):
+        table.drop()
+    return after
 
 
 def connected_components(edges: DataFrame, *, src: str = "src", dst: str = "dst", max_rounds: int = 60) -> DataFrame:
@@ -59,7 +69,7 @@ def connected_components(edges: DataFrame, *, src: str = "src", dst: str = "dst"
     for _ in range(max_rounds):
         if not seen[0]:
             break
-        after = materialise_table(_inward(_away(now.df)), "components")
+        after = _round(now)
         digest = _digest(after.df)
         now.drop()
         now, same, seen = after, digest == seen, digest
