@@ -8,7 +8,8 @@ lines of their own are all met.  Each known licence sentence has one identifier
 share it).  A rule is an ordered list of identifiers and the licence they mean;
 rules are tried in order of length and then of name, and identifiers that a
 match has used are not used again, so a full licence text is not reported
-again as the shorter notice inside it.
+again as the shorter notice inside it.  Between two sentences of a match lie at most
+``gap`` unknown fragments (lines or sentences, such as copyright lines) and no other known sentence.
 
 All of it is array expressions of one row: no join, no shuffle, no Python.
 A text is only cut when it holds one of the ``KEYWORDS``; every known sentence holds
@@ -18,7 +19,9 @@ The tables of sentences and rules are literals of the plan: their size is that
 of the rule set and does not depend on the corpus.
 
 Defined cases: null, empty and licence-free texts give no match; a sentence that
-occurs twice counts twice; other columns are kept.
+occurs twice counts twice; repeated rows are rows; other columns are kept, input
+columns named like the results are refused; very long texts are handled whole; an
+empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -83,6 +86,8 @@ RULES: list[tuple[str, list[str]]] = [
 
 # Each keyword lies in one word: a phrase could be wrapped.
 KEYWORDS = r"(?i)licen[sc]e|permi(?:ssion|tted)|copyright|warrant(?:y|ies)|redistribut"
+#: Unknown fragments that a match may hold between two of its sentences.
+GAP = 8
 CUT = r"\n|(?<=[.;:!?])[ \t\r]+"
 #: Cuts into pieces whose lines belong together.
 PIECE = r"(?<=[.;:!?])[ \t\r\n]+|\n(?:[^\p{L}\p{N}\n]*\n)+"
@@ -113,13 +118,16 @@ KNOWN = _known(SENTENCES)
 
 
 def licence_rows(
-    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", known: dict[str, str] | None = None, rules: list[tuple[str, list[str]]] | None = None
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", known: dict[str, str] | None = None, rules: list[tuple[str, list[str]]] | None = None, gap: int = GAP
 ) -> DataFrame:
     """``docs`` with ``sentence_ids`` (identifiers in order of place) and ``licences`` (distinct, sorted)."""
+    if clash := {"sentence_ids", "licences", "_hits"} & set(docs.columns):
+        raise ValueError(f"the input already has columns {sorted(clash)}")
     known, rules = known or KNOWN, RULES if rules is None else rules
     keys = F.split(F.lit(",".join(known)), ",")  # normal forms have no commas
     table = F.map_from_arrays(keys, F.split(F.lit(",".join(known.values())), ","))
     most = max((len(k.split()) for k in known), default=1)  # a line has a word at least
+    no_hits = F.expr("cast(array() as array<struct<id:string,at:int,end:int>>)")
 
     def normal(s: Column) -> Column:
         return F.trim(F.regexp_replace(F.lower(s), r"[^a-z0-9]+", " "))
@@ -131,22 +139,33 @@ def licence_rows(
         first = F.element_at(lines, at)
         return F.when(F.exists(keys, lambda k: k.startswith(first)), F.get(F.filter(runs, lambda r: r["id"].isNotNull()), F.lit(0)))
 
-    def ids_of(lines: Column) -> Column:
+    def hits_of(lines: Column, before: Column) -> Column:
+        """(id, at, end) of the known runs of a piece; places count the fragments of the text."""
+
         def step(state: Column, at: Column) -> Column:
             def put(hit: Column) -> Column:
-                return F.when(hit.isNull(), state).otherwise(F.struct(F.array_append(state["ids"], hit["id"]).alias("ids"), (at + hit["n"]).alias("next")))
+                one = F.struct(hit["id"].alias("id"), (before + at).alias("at"), (before + at + hit["n"]).alias("end"))
+                return F.when(hit.isNull(), state).otherwise(F.struct(F.array_append(state["hits"], one).alias("hits"), (at + hit["n"]).alias("next")))
 
             return F.when(at < state["next"], state).otherwise(F.element_at(F.transform(F.array(run_at(lines, at)), put), 1))
 
-        start = F.struct(F.expr("cast(array() as array<string>)").alias("ids"), F.lit(1).alias("next"))
-        return F.when(F.size(lines) == 0, start["ids"]).otherwise(F.aggregate(F.sequence(F.lit(1), F.size(lines)), start, step, lambda state: state["ids"]))
+        start = F.struct(no_hits.alias("hits"), F.lit(1).alias("next"))
+        return F.when(F.size(lines) == 0, no_hits).otherwise(F.aggregate(F.sequence(F.lit(1), F.size(lines)), start, step, lambda state: state["hits"]))
+
+    def with_piece(state: Column, lines: Column) -> Column:
+        def put(more: Column) -> Column:
+            both = F.when(F.size(more) == 0, state["hits"]).otherwise(F.concat(state["hits"], more))
+            return F.struct(both.alias("hits"), (state["before"] + F.size(lines)).alias("before"))
+
+        return F.element_at(F.transform(F.array(hits_of(lines, state["before"])), put), 1)
 
     pieces = F.transform(F.split(F.col(text_col), PIECE), lambda p: F.filter(F.transform(F.split(p, "\n"), normal), lambda x: x != ""))
-    found = F.flatten(F.transform(pieces, ids_of))
+    found = F.aggregate(pieces, F.struct(no_hits.alias("hits"), F.lit(0).alias("before")), with_piece, lambda state: state["hits"])
     may = F.col(text_col).rlike(KEYWORDS) if all(re.search(KEYWORDS, k) for k in known) else F.col(text_col).isNotNull()
     nothing = F.expr("cast(array() as array<string>)")
-    # Identifiers and rules as delimited strings: "<a><b>"; a rule is a substring, and a match leaves "#" in its place.
-    chained = F.concat_ws("", F.transform(F.col("sentence_ids"), lambda x: F.concat(F.lit("<"), x, F.lit(">"))))
+    # Identifiers and rules as delimited strings: "<a><b>", with "~" at a wide gap; a rule is a substring, and a match leaves "#" in its place.
+    far = lambda h, i: (i > 0) & (h["at"] - F.get(F.col("_hits"), i - 1)["end"] > gap)
+    chained = F.concat_ws("", F.transform(F.col("_hits"), lambda h, i: F.concat(F.when(far(h, i), "~").otherwise(""), F.lit("<"), h["id"], F.lit(">"))))
     ordered = sorted(rules, key=lambda rule: (-len(rule[1]), rule[0]))
     matched: Column = F.struct(chained.alias("rest"), nothing.alias("said"))
     steps = F.array(*[F.struct(F.lit("".join(f"<{x}>" for x in seq)).alias("seq"), F.lit(name).alias("name")) for name, seq in ordered])
@@ -162,9 +181,10 @@ def licence_rows(
         ).otherwise(state),
         lambda state: F.array_sort(F.array_distinct(state["said"])),
     )
-    return docs.withColumn("sentence_ids", F.when(may, found).otherwise(nothing)).withColumn(
-        "sentence_ids", F.coalesce("sentence_ids", nothing)
-    ).withColumn("licences", F.when(F.size("sentence_ids") > 0, said).otherwise(nothing))
+    hits = docs.withColumn("_hits", F.coalesce(F.when(may, found).otherwise(no_hits), no_hits))
+    return hits.select(
+        *docs.columns, F.transform("_hits", lambda h: h["id"]).alias("sentence_ids"), F.when(F.size("_hits") > 0, said).otherwise(nothing).alias("licences")
+    )
 
 
 def op1_licence_sentences(spark, sf_dir: str) -> DataFrame:
@@ -192,11 +212,12 @@ def _oracle() -> str:
     return rf"""
 WITH known(norm, sid) AS (VALUES {known}),
 cut AS (SELECT doc_id, string_split_regex(regexp_replace(text, '([.;:!?])[ \t\r]+', '\1' || chr(10), 'g'), '\n') AS parts FROM documents),
-s AS (SELECT doc_id, unnest(parts) AS part, generate_subscripts(parts, 1) AS place FROM cut),
-m AS (SELECT s.doc_id, s.place, known.sid FROM s JOIN known ON trim(regexp_replace(lower(s.part), '[^a-z0-9]+', ' ', 'g')) = known.norm),
-g AS (SELECT doc_id, list(sid ORDER BY place) AS ids FROM m GROUP BY doc_id),
-c0 AS (SELECT d.doc_id, coalesce(g.ids, []) AS ids,
-              coalesce(array_to_string(list_transform(g.ids, lambda x: '<' || x || '>'), ''), '') AS rest, []::VARCHAR[] AS said
+s AS (SELECT doc_id, unnest(parts) AS part, generate_subscripts(parts, 1) AS k FROM cut),
+f AS (SELECT doc_id, norm, row_number() OVER (PARTITION BY doc_id ORDER BY k) AS place
+      FROM (SELECT doc_id, k, trim(regexp_replace(lower(part), '[^a-z0-9]+', ' ', 'g')) AS norm FROM s) WHERE norm <> ''),
+m AS (SELECT f.doc_id, f.place, known.sid, f.place - lag(f.place) OVER (PARTITION BY f.doc_id ORDER BY f.place) - 1 AS apart FROM f JOIN known USING (norm)),
+g AS (SELECT doc_id, list(sid ORDER BY place) AS ids, string_agg(CASE WHEN apart > {GAP} THEN '~' ELSE '' END || '<' || sid || '>', '' ORDER BY place) AS chain FROM m GROUP BY doc_id),
+c0 AS (SELECT d.doc_id, coalesce(g.ids, []) AS ids, coalesce(g.chain, '') AS rest, []::VARCHAR[] AS said
        FROM documents d LEFT JOIN g ON d.doc_id = g.doc_id),
 {", ".join(steps)}
 SELECT doc_id, array_to_string(ids, ',') AS sentence_ids, array_to_string(list_sort(list_distinct(said)), ',') AS licences FROM {last}
