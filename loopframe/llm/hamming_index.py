@@ -13,7 +13,8 @@ bits in at least one substring, so looking up all values that near in every
 index gives every code within the radius; the full distance then removes the
 others, and what is left is ranked by cosine on the original vectors in double
 precision.  ``radius`` is set on the fit sample so that ``TARGET`` of its true
-neighbours lie within it.  Where a query has fewer than ``k`` codes within the radius
+neighbours lie within it.  Where neighbours differ in a large part of all bits,
+probing returns most rows and the full distance does the work.  Where a query has fewer than ``k`` codes within the radius
 in a shard, the radius grows for that query until it has ``k`` or all rows.
 
 The index lives in shards of about ``ROWS_PER_SHARD`` rows, queries come in blocks
@@ -24,7 +25,8 @@ Defined cases: rows with a null id, and vectors that are null, empty, zero, of
 another length than most of the fit sample, or with null or non-finite parts, take
 no part; a query never finds rows with its own id; equal scores go to the smaller
 id; queries with the same id are one query (its least vector); with fewer than
-``k`` candidates all of them are given.
+``k`` candidates all of them are given; components of any finite size, down to
+subnormal ones, are scaled before they are squared; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -38,12 +40,19 @@ from loopframe.core.state import materialise
 
 BITS = 256
 FIT_ROWS = 4096
-TARGET = 0.99
+TARGET = 0.97
 ROWS_PER_SHARD = 8192
 QUERIES_PER_BLOCK = 2048
 
 
+def scaled(vectors: np.ndarray) -> np.ndarray:
+    """Rows over a power of two near their largest component: exact, and squares neither over- nor underflow."""
+    most = np.abs(vectors).max(axis=-1, keepdims=True)
+    return np.ldexp(vectors, -np.frexp(most)[1])
+
+
 def unit(vectors: np.ndarray) -> np.ndarray:
+    vectors = scaled(vectors)
     return vectors / np.sqrt((vectors * vectors).sum(axis=1, keepdims=True))
 
 
@@ -71,6 +80,7 @@ def encode(vectors: np.ndarray, model) -> np.ndarray:
 
 def cosines(vectors: np.ndarray, query: np.ndarray) -> np.ndarray:
     """Cosine of each row to the query; equal rows get equal numbers."""
+    vectors, query = scaled(vectors), scaled(query)
     return (vectors * query).sum(axis=1) / (np.sqrt((vectors * vectors).sum(axis=1)) * np.sqrt((query * query).sum()))
 
 

@@ -7,14 +7,15 @@ drawn towards their mean by ``blend``.  Margins become scores by a logistic curv
 fitted on a fifth of the sample that the weights have not seen, so 0.5 is where
 both classes are equally likely.
 
-The model is fitted on at most ``TRAIN_ROWS`` labelled rows (those with the least
-hash of their id), in one task of an executor; every text is scored whole, in
+The model is fitted on at most ``TRAIN_ROWS`` labelled rows and about ``TRAIN_BYTES``
+bytes of text (chosen by a hash), in one task of an executor; every text is scored whole, in
 parallel.  Label, language, source and id are no input of a score.
 
 Defined cases: null text is empty; an empty text has the score of the bias; with
 labels of one class only, or none, every score is the smoothed share of class 1;
 labels that are null or neither 0 nor 1 are ignored; repeated rows are scored
-alike and count repeatedly in the fit.
+alike and count repeatedly in the fit; very long texts are scored whole, alone in
+their slice; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -31,6 +32,7 @@ from loopframe.llm.memory import give_back
 from loopframe.llm.sampling import bounded_sample
 
 TRAIN_ROWS = 10_000
+TRAIN_BYTES = 64 << 20
 HOW = {"starts": (), "shape_grams": 3}
 
 
@@ -141,12 +143,18 @@ def score(docs: DataFrame, model, *, id_col: str = "doc_id", text_col: str = "te
     return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, score double")
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, *, id_col: str = "doc_id", text_col: str = "text", rows: int = TRAIN_ROWS) -> DataFrame:
-    """(text, label) of at most ``rows`` labelled documents outside the held-out third."""
+def labelled_sample(
+    docs: DataFrame, labels: DataFrame, label: str, *, id_col: str = "doc_id", text_col: str = "text", rows: int = TRAIN_ROWS, most_bytes: int = TRAIN_BYTES
+) -> DataFrame:
+    """(text, label) of at most ``rows`` labelled rows and about ``most_bytes`` bytes of text outside the held-out third.
+
+    Ids are cut first, so that at most ``rows`` of them are broadcast; rows are cut
+    again after the join, since ids may be repeated and texts may be long.
+    """
     outside = labels.filter(F.col(label).isNotNull() & (F.crc32(F.col(id_col).cast("string")) % 3 != 1))
     chosen = bounded_sample(outside.select(id_col, F.col(label).cast("int").alias("label")), rows, id_col)
-    # At most ``rows`` ids are broadcast, whatever the size of the corpus.
-    return docs.select(id_col, text_col).join(F.broadcast(chosen), id_col).select(text_col, "label")
+    joined = docs.select(id_col, text_col).join(F.broadcast(chosen), id_col)
+    return bounded_sample(joined, rows, id_col, text_col, text_col=text_col, most_bytes=most_bytes).select(text_col, "label")
 
 
 def op2_naive_bayes_support_vectors(spark, sf_dir: str) -> DataFrame:

@@ -12,12 +12,15 @@ Labels that only say toxic or not are graded first: indicators that nearly only
 toxic texts have are markers, and a toxic text with at least the median number of
 distinct markers has grade 2, another grade 1.  Real grades are used as given.
 
-The model is fitted on at most ``TRAIN_ROWS`` labelled rows, in one task of an
-executor, by adaptive gradient steps per row; weights of rare columns are left
-out, so single words of one text are not learnt.
-
-Defined cases: null text is empty; labels that are null are ignored; with one
-grade only, or none, every severity is that of the smoothed share of grades.
+The model is fitted on at most ``TRAIN_ROWS`` labelled rows and about
+``quality.TRAIN_BYTES`` bytes of text, in one task of an executor, by adaptive gradient
+steps per row.
+
+Defined cases: null text is empty, and an empty text has the severity of the
+thresholds alone; labels that are null are ignored; with one grade only, or none,
+every severity is that of the smoothed share of grades; repeated rows are scored
+alike and count repeatedly in the fit; very long texts are scored whole, alone in
+their slice; an empty table gives no rows.
 """
 
 from __future__ import annotations
