@@ -6,8 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from loopframe.cluster.components import connected_components
-from loopframe.cluster.neighbours import dense_cells, epsilon_graph
-from loopframe.core.state import materialise
+from loopframe.cluster.neighbours import dense_cells, epsilon_graph, near_pairs
+from loopframe.core.state import laid_out, materialise
 from loopframe.core.stop import Converged
 from loopframe.core.table import recursive_table
 
@@ -15,6 +15,7 @@ from loopframe.core.table import recursive_table
 def spread_labels(ids: DataFrame, graph: DataFrame, *, iterations: int | None = None, unroll: int = 5) -> DataFrame:
     """(id, label): each step takes the least label among a point's neighbours; a fixed number of steps, or until nothing moves."""
     anchor = ids.select("id", F.col("id").cast("long").alias("label"))
+    graph = laid_out(graph.select("src", "dst"), "links", ["dst"])  # a step moves labels, never the graph
 
     def step(previous: DataFrame, number: int) -> DataFrame:
         return previous.join(graph, F.col("id") == F.col("dst")).groupBy("src").agg(F.min("label").alias("label")).select(F.col("src").alias("id"), "label")
@@ -35,18 +36,27 @@ def dbscan(
     "neighbourhood": fewer than ``min_points`` neighbours; "cluster_size": fewer
     members of the cluster; under "core": no core neighbour.  ``components``
     "hook" finds the fixpoint in logarithmically many rounds, and then
-    ``iterations`` must be None.  ``neighbours`` may be "densecell" for the any-link
-    fixpoint.  With 0 iterations every point is its own cluster, as noise.
+    ``iterations`` must be None.  ``neighbours`` "densecell" finds the fixpoint under
+    either link rule from cells inside which all points are neighbours; it is for
+    Euclid's metric and ``iterations`` None.  With 0 iterations every point is its own cluster, as noise.
     """
     coords = coords or [c for c in points.columns if c != "id"]
     rows = points.select("id", *coords).dropna()
     if components == "hook" and iterations is not None:
         raise ValueError("hooking has no single steps: iterations must be None")
-    if neighbours == "densecell" and graph is None:
+    dense = neighbours == "densecell" and graph is None
+    if dense:
+        if metric != "euclidean" or iterations is not None:
+            raise ValueError("dense cells are for Euclid's metric and the fixpoint: iterations must be None")
         links, counts = dense_cells(rows, eps, coords=coords)
         counts = materialise(counts, "counts")
+        if link_rule == "core":
+            core = counts.filter(F.col("neighbours") >= min_points).select("id")
+            inner = materialise(rows.join(core, "id", "left_semi"), "core")
+            links, _ = dense_cells(inner, eps, coords=coords)
+            # Points that are not core have few neighbours, so these pairs are few.
+            graph = near_pairs(rows.join(core, "id", "left_anti"), inner, eps, coords=coords)
         labels = connected_components(materialise(links, "links"))
-        links = None
     else:
         graph = materialise(graph if graph is not None else epsilon_graph(rows, eps, coords=coords, metric=metric, method=neighbours), "graph")
         counts = materialise(graph.groupBy("src").agg(F.count(F.lit(1)).alias("neighbours")).select(F.col("src").alias("id"), "neighbours"), "counts")

@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 
 from loopframe.cluster.metrics import METRICS, squared
 from loopframe.core.state import materialise
+from loopframe.core.stop import Steady
+from loopframe.core.table import recursive_table
 
 TIES = ("rank", "all", "first")
 
@@ -83,35 +85,43 @@ def kmeans(
     A point at equal distance to several centres goes to those of least norm
     ("rank": all of them count it), to all ("all"), or to the least cid ("first").
     ``empty`` "drop" lets a centre without points vanish, "keep" leaves it where
-    it was.  ``tol`` stops once no coordinate moves by more.  Points with null
+    it was, "reseed" puts it on the point that is farthest from its own centre.  ``tol`` stops once no coordinate moves by more.  Points with null
     coordinates take no part.  ``materialise_points=False`` scans the source in
     every step instead of keeping the points.
     """
+    if empty not in ("drop", "keep", "reseed"):
+        raise ValueError("empty is 'drop', 'keep' or 'reseed'")
     coords = coords or [c for c in points.columns if c not in ("id", weights)]
     used = points.select("id", *[F.col(c).cast("double") for c in coords], *([weights] if weights else [])).dropna(subset=["id", *coords])
     if materialise_points:
         used = materialise(used, "points")
-    now = centres or initial_centres(used, k, init, coords=coords)
-    steps = [(0, now)]
-    for number in range(1, iterations + 1):
+    start = centres or initial_centres(used, k, init, coords=coords)
+    schema = "cid long, " + ", ".join(f"`{c}` double" for c in coords)
+    anchor = points.sparkSession.createDataFrame(sorted((int(c[0]), *map(float, c[1:])) for c in start), schema)
+
+    def step(previous: DataFrame, number: int) -> DataFrame:
+        now = _rows(previous, coords)
         if not now:
-            break
+            return previous
         assigned = _ranked(used, now, coords, metric, ties, assign)
         w = F.col(weights) if weights else F.lit(1.0)
         means = [(F.sum(F.col(c) * w) / F.sum(w) if weights else F.avg(c)).alias(c) for c in coords]
-        after = sorted(tuple(r) for r in assigned.groupBy("cid").agg(*means).collect())  # k rows
-        if empty == "keep":
-            have = {c[0] for c in after}
-            after = sorted(after + [c for c in now if c[0] not in have])
-        moved = max((abs(a - b) for x, y in zip(sorted(now), after, strict=False) for a, b in zip(x[1:], y[1:], strict=True)), default=0.0)
-        same = len(after) == len(now)
-        now = after
-        steps.append((number, now))
-        if tol is not None and same and moved <= tol:
-            break
-    rows = [(n, int(c[0]), *map(float, c[1:])) for n, cs in (steps if history else steps[-1:]) for c in cs]
-    out = points.sparkSession.createDataFrame(rows, "iter int, cid long, " + ", ".join(f"`{c}` double" for c in coords))
-    return out if history else out.drop("iter")
+        after = assigned.groupBy("cid").agg(*means)
+        if empty == "drop":
+            return after
+        after = points.sparkSession.createDataFrame(after.collect(), schema)  # k rows
+        gone = previous.join(after, "cid", "left_anti")
+        missing = [r["cid"] for r in gone.orderBy("cid").collect()]
+        if empty == "reseed" and missing:
+            far = assigned.orderBy(F.desc("distance"), "id").limit(len(missing)).select(*coords).collect()
+            gone = points.sparkSession.createDataFrame([(c, *map(float, r)) for c, r in zip(missing, far, strict=False)], schema)
+        return after.unionByName(gone)
+
+    done = recursive_table(
+        anchor, step, max_iter=iterations, keep="all" if history else "last", state="driver", iter_col="iter" if history else None, name="centres",
+        until=Steady("cid", tol) if tol is not None else None,
+    )
+    return done.df.select("iter", "cid", *coords) if history else done.df
 
 
 def _rows(centres: DataFrame, coords: list[str]) -> list[tuple]:

@@ -21,11 +21,19 @@ def epsilon_graph(points: DataFrame, eps: float, *, coords: list[str] | None = N
     cells and an exact test); "bruteforce": the nested loop.  Cells hold for
     metrics whose distance bounds each coordinate's difference, so not for cosine.
     """
-    coords = coords or [c for c in points.columns if c != "id"]
-    rows = points.select("id", *[F.col(c).cast("double") for c in coords]).dropna()
-    other = rows.select(F.col("id").alias("dst"), *[F.col(c).alias(f"_{c}") for c in coords])
+    return near_pairs(points, points, eps, coords=coords or [c for c in points.columns if c != "id"], metric=metric, method=method)
+
+
+def near_pairs(points: DataFrame, others: DataFrame, eps: float, *, coords: list[str], metric: str = "euclidean", method: str = "grid") -> DataFrame:
+    """(src, dst) for every point and every one of ``others`` within epsilon."""
+    if method not in ("grid", "bruteforce"):
+        raise ValueError("method is 'grid' or 'bruteforce'")
+    if metric == "cosine" and method != "bruteforce":
+        raise ValueError("cells do not hold for the cosine: method='bruteforce' tests all pairs")
+    rows, other = (df.select("id", *[F.col(c).cast("double") for c in coords]).dropna() for df in (points, others))
+    other = other.select(F.col("id").alias("dst"), *[F.col(c).alias(f"_{c}") for c in coords])
     near = METRICS[metric]([F.col(c) for c in coords], [F.col(f"_{c}") for c in coords]) < F.lit(_limit(metric, eps))
-    if method == "bruteforce" or metric == "cosine":
+    if method == "bruteforce":
         return rows.join(other, near).select(F.col("id").alias("src"), "dst")
     cells = [F.floor(F.col(c) / F.lit(eps)) for c in coords]
     around = F.array(*[F.struct(*[(cell + F.lit(d)).alias(f"g{k}") for k, (cell, d) in enumerate(zip(cells, shift, strict=True))]) for shift in product((-1, 0, 1), repeat=len(coords))])

@@ -3,21 +3,34 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 from loopframe.core.table import RecursionResult, recursive_table
 
 
+@contextmanager
+def _views(spark: SparkSession, tables: dict[str, DataFrame] | None) -> Iterator[None]:
+    """Temporary views under the given names, gone afterwards; a name that the session already uses is refused."""
+    taken = {t.name for t in spark.catalog.listTables() if t.isTemporary}
+    if clash := taken & {name.lower() for name in tables or {}}:
+        raise ValueError(f"the session already has views {sorted(clash)}")
+    for view, df in (tables or {}).items():
+        df.createTempView(view)
+    try:
+        yield
+    finally:
+        for view in tables or {}:
+            spark.catalog.dropTempView(view)
+
+
 def recursive_sql(
     spark: SparkSession, name: str, columns: list[str], anchor_sql: str, step_sql: str, *, tables: dict[str, DataFrame] | None = None,
     max_iter: int = 100, keep: str = "all", until=None, dedup: list[str] | None = None, state: str = "table", unroll: int = 1, iter_col: str | None = None,
 ) -> RecursionResult:
     """A recursive table from two queries; the step names the table ``name`` and may aggregate, rank or outer-join it."""
-    for view, df in (tables or {}).items():
-        df.createOrReplaceTempView(view)
-    anchor = spark.sql(anchor_sql).toDF(*columns)
-
     def step(previous: DataFrame, number: int) -> DataFrame:
         view = f"{name}_{uuid.uuid4().hex[:8]}"
         previous.createOrReplaceTempView(view)
@@ -26,7 +39,9 @@ def recursive_sql(
         finally:
             spark.catalog.dropTempView(view)
 
-    return recursive_table(anchor, step, max_iter=max_iter, keep=keep, until=until, dedup=dedup, state=state, unroll=unroll, name=name, iter_col=iter_col)
+    with _views(spark, tables):
+        anchor = spark.sql(anchor_sql).toDF(*columns)
+        return recursive_table(anchor, step, max_iter=max_iter, keep=keep, until=until, dedup=dedup, state=state, unroll=unroll, name=name, iter_col=iter_col)
 
 
 def native_recursive_sql(
@@ -34,12 +49,11 @@ def native_recursive_sql(
     level_limit: int = 100, final_sql: str | None = None,
 ) -> DataFrame:
     """The same by ``WITH RECURSIVE``: one query, for steps that neither aggregate, rank nor outer-join the table."""
-    for view, df in (tables or {}).items():
-        df.createOrReplaceTempView(view)
-    return spark.sql(
-        f"WITH RECURSIVE {name}({', '.join(columns)}) MAX RECURSION LEVEL {int(level_limit)} AS ({anchor_sql} UNION ALL {step_sql}) "
-        + (final_sql or f"SELECT * FROM {name}")
-    )
+    with _views(spark, tables):  # a frame's plan is resolved when it is made
+        return spark.sql(
+            f"WITH RECURSIVE {name}({', '.join(columns)}) MAX RECURSION LEVEL {int(level_limit)} AS ({anchor_sql} UNION ALL {step_sql}) "
+            + (final_sql or f"SELECT * FROM {name}")
+        )
 
 
 def packed_recursive_sql(

@@ -16,7 +16,8 @@ from pyspark.sql import DataFrame, SparkSession
 def shared_dir(spark: SparkSession) -> str:
     """The folder shared by driver and executors, as the session names it.
 
-    Only where the session names none (a local test run) is one made.
+    Only where the session names none and runs on one machine is one made: on a
+    cluster the executors would write where the driver cannot read.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
@@ -25,6 +26,8 @@ def shared_dir(spark: SparkSession) -> str:
     known = sc._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get()
+    if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+        raise RuntimeError("no shared folder: set spark.checkpoint.dir")
     sc.setCheckpointDir(tempfile.mkdtemp(prefix="loopframe-"))
     return sc._jsc.sc().getCheckpointDir().get()
 
@@ -46,6 +49,30 @@ class Table:
     def drop(self) -> None:
         remove(self.spark, self.path)
 
+    def size(self) -> int:
+        """Bytes of the files."""
+        where = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
+        return where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(where).getLength()
+
+
+class Appended:
+    """A written table that grows: each ``add`` appends files, ``df`` reads all of them."""
+
+    def __init__(self, df: DataFrame, label: str):
+        self.spark, self.schema = df.sparkSession, df.schema
+        self.path = f"{shared_dir(self.spark)}/{label}-{uuid.uuid4().hex}"
+        df.write.parquet(self.path)
+
+    def add(self, df: DataFrame) -> None:
+        df.write.mode("append").parquet(self.path)
+
+    @property
+    def df(self) -> DataFrame:
+        return self.spark.read.schema(self.schema).parquet(self.path)
+
+    def drop(self) -> None:
+        remove(self.spark, self.path)
+
 
 def materialise_table(df: DataFrame, label: str = "state", partition_by: list[str] | None = None) -> Table:
     spark = df.sparkSession

@@ -46,3 +46,15 @@ class Converged:
         moved = F.max(F.greatest(*moves) if len(moves) > 1 else moves[0]) if self.norm == "max" else F.sum(total)
         worst = after.join(old, on, "full").agg(moved.alias("m")).first()["m"]
         return worst is None or worst <= self.tol
+
+
+@dataclass(frozen=True)
+class Steady:
+    """:class:`Converged` for states of a few rows that the driver holds: no job is run."""
+
+    key: str
+    tol: float = 0.0
+
+    def done(self, before: DataFrame, after: DataFrame, step: int) -> bool:
+        old, new = ({r[self.key]: tuple(r) for r in df.collect()} for df in (before, after))
+        return old.keys() == new.keys() and all(abs(a - b) <= self.tol for k in old for a, b in zip(old[k], new[k], strict=True))

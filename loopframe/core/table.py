@@ -14,11 +14,12 @@ from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 from pyspark.sql.types import DataType, DoubleType, FloatType, IntegerType, LongType, ShortType
 
-from loopframe.core.state import Table, materialise_table
+from loopframe.core.state import Appended, Table, materialise_table, shared_dir
+from loopframe.core.stop import EmptyDelta
 
 _WIDER: dict[type, tuple[type, ...]] = {
     LongType: (ShortType, IntegerType),
@@ -33,7 +34,7 @@ class RecursionResult:
     trace: list[dict] = field(default_factory=list)
 
     def trace_frame(self) -> DataFrame:
-        return self.df.sparkSession.createDataFrame(self.trace or [{"step": 0, "seconds": 0.0, "rows": 0}])
+        return self.df.sparkSession.createDataFrame(self.trace or [{"step": 0, "seconds": 0.0, "rows": 0, "bytes": 0}])
 
 
 class SchemaMismatch(ValueError):
@@ -55,15 +56,20 @@ def aligned(rows: DataFrame, like: DataFrame) -> DataFrame:
     return rows.select(*[F.col(f.name).cast(f.dataType) for f in like.schema.fields])
 
 
-def _stored(df: DataFrame, state: str, name: str) -> Table | DataFrame:
+def _stored(df: DataFrame, state: str, name: str) -> tuple[Table | DataFrame, int, int]:
+    """The rows as they are kept, their number (counted while they are written) and the bytes they take."""
+    if state == "driver":  # for states with a bounded number of rows, such as centres or weights
+        rows = df.collect()
+        return df.sparkSession.createDataFrame(rows, df.schema), len(rows), 0
+    seen = Observation()
+    counted = df.observe(seen, F.count(F.lit(1)).alias("rows"))
     if state == "checkpoint":
-        from loopframe.core.state import shared_dir
-
         shared_dir(df.sparkSession)
-        return df.checkpoint(eager=True)
-    if state == "driver":  # for states with a bounded number of rows, such as centres or weights
-        return df.sparkSession.createDataFrame(df.collect(), df.schema)
-    return materialise_table(df, name)
+        kept, size = counted.checkpoint(eager=True), 0
+    else:
+        kept = materialise_table(counted, name)
+        size = kept.size()
+    return kept, int(seen.get["rows"]), size
 
 
 def _frame(kept) -> DataFrame:
@@ -88,16 +94,18 @@ def recursive_table(
     ``step(previous, number)`` sees the rows of the preceding step.  ``until`` is
     asked after each written step; ``dedup`` names key columns of rows that were
     produced before and are dropped (set semantics: the recursion ends when
-    nothing is new).  ``iter_col`` adds the number of the step.  ``unroll`` steps
-    are planned into one job; stop rules then see every ``unroll``-th step.
+    nothing is new), whatever is kept: their keys are in a table of their own that
+    grows by each step's.  Where a recursion ends with an empty step, the last
+    step is the last one that gave rows.  ``iter_col`` adds the number of the step.
+    ``unroll`` steps are planned into one job; stop rules then see every
+    ``unroll``-th step.  The trace has seconds, rows and written bytes of each job.
     """
     if keep not in ("all", "last") or state not in ("table", "checkpoint", "driver"):
         raise ValueError("keep is 'all' or 'last'; state is 'table', 'checkpoint' or 'driver'")
-    from loopframe.core.stop import EmptyDelta
-
     rule = until or (EmptyDelta() if dedup else None)
     unroll = 1 if dedup or keep == "all" else max(1, unroll)
-    now = _stored(anchor.dropDuplicates(dedup) if dedup else anchor, state, name)
+    now, rows, _ = _stored(anchor.dropDuplicates(dedup) if dedup else anchor, state, name)
+    known = Appended(_frame(now).select(*dedup), f"{name}-seen") if dedup else None
     history, trace, number = [(0, now)], [], 0
     while number < max_iter:
         began, before = time.time(), _frame(now)
@@ -105,12 +113,15 @@ def recursive_table(
         for _ in range(min(unroll, max_iter - number)):
             number += 1
             after = aligned(step(after, number), anchor)
-        if dedup:
-            seen = reduce(DataFrame.unionByName, [_frame(h).select(*dedup) for _, h in history])
-            after = after.dropDuplicates(dedup).join(seen, dedup, "left_anti").select(*anchor.columns)
-        stored = _stored(after, state, name)
-        stop = rule is not None and rule.done(before, _frame(stored), number)
-        trace.append({"step": number, "seconds": time.time() - began, "rows": -1})
+        if known:
+            after = after.dropDuplicates(dedup).join(known.df, dedup, "left_anti").select(*anchor.columns)
+        stored, rows, size = _stored(after, state, name)
+        stop = rows == 0 if isinstance(rule, EmptyDelta) else rule is not None and rule.done(before, _frame(stored), number)
+        trace.append({"step": number, "seconds": time.time() - began, "rows": rows, "bytes": size})
+        if stop and isinstance(rule, EmptyDelta):
+            break
+        if known:
+            known.add(_frame(stored).select(*dedup))
         if keep == "last":
             if isinstance(now, Table):
                 now.drop()
@@ -119,5 +130,7 @@ def recursive_table(
         history.append((number, stored))
         if stop:
             break
+    if known:
+        known.drop()
     parts = [_frame(h) if iter_col is None else _frame(h).withColumn(iter_col, F.lit(n)) for n, h in (history if keep == "all" else history[-1:])]
     return RecursionResult(reduce(DataFrame.unionByName, parts), trace)

@@ -2,8 +2,9 @@
 
 The rank vector is the only thing that moves between steps.  Edges with their
 shares (one over the source's out-degree, or weight over the sum of weights) do
-not change, so they are written once, laid out by source; a step joins the vector
-to them and sums by target, with partial sums before the shuffle.
+not change, so they are written once, bucketed by source, and nodes bucketed by node:
+a step moves the vector to the edges and the partial sums to the nodes, never an
+edge.
 """
 
 from __future__ import annotations
@@ -11,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from loopframe.core.state import materialise
+from loopframe.core.state import laid_out, materialise
 from loopframe.core.stop import Converged
 from loopframe.core.table import recursive_table
 
@@ -53,7 +54,7 @@ def pagerank(
     """
     if node_set not in ("endpoints", "targets") or dangling not in ("leak", "redistribute"):
         raise ValueError("node_set is 'endpoints' or 'targets'; dangling is 'leak' or 'redistribute'")
-    shares = materialise(_shares(edges, multi_edges, weights), "shares")
+    shares = laid_out(_shares(edges, multi_edges, weights), "shares", ["src"])
     nodes = shares.select(F.col("dst").alias("node"))
     if node_set == "endpoints":
         nodes = nodes.union(shares.select("src"))
@@ -63,9 +64,9 @@ def pagerank(
         total = restart.agg(F.sum("weight")).first()[0]
         home = F.coalesce(F.col("weight") / F.lit(float(total)), F.lit(0.0))
         nodes = nodes.join(restart.groupBy("node").agg(F.sum("weight").alias("weight")), "node", "left").select("node", "spreads", home.alias("home"))
-        nodes = materialise(nodes, "nodes")
+        nodes = laid_out(nodes, "nodes", ["node"])
     else:
-        nodes = materialise(nodes, "nodes")
+        nodes = laid_out(nodes, "nodes", ["node"])
         count = nodes.count()
         nodes = nodes.withColumn("home", F.lit(1.0 / count if count else 0.0))
     anchor = nodes.select("node", F.col("home").alias("pr"))

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from loopframe.core.state import materialise
+from loopframe.core.table import recursive_table
 
 
 def gradient_descent(
@@ -22,12 +23,15 @@ def gradient_descent(
         raise ValueError("loss is 'squared' or 'logistic'")
     used = rows.select(*[F.col(c).cast("double") for c in features], F.col(target).cast("double").alias("_y")).dropna()
     used = materialise(used, "rows") if materialise_rows else used
-    weights, out = [0.0] * (len(features) + 1), [(0, *([0.0] * (len(features) + 1)))]
-    for number in range(1, iterations + 1):
+    names = [f"w{k}" for k in range(len(features) + 1)]
+    anchor = rows.sparkSession.createDataFrame([tuple([0.0] * len(names))], ", ".join(f"{n} double" for n in names))
+
+    def step(previous: DataFrame, number: int) -> DataFrame:
+        weights = list(previous.first())  # one row, held by the driver
         score = reduce(lambda s, p: s + p, [F.lit(w) * F.col(c) for w, c in zip(weights[1:], features, strict=True)], F.lit(weights[0]))
         guess = score if loss == "squared" else F.lit(1.0) / (F.lit(1.0) + F.exp(-score))
         off = guess - F.col("_y")
-        slopes = used.agg(F.avg(off).alias("g0"), *[F.avg(off * F.col(c)).alias(f"g{k}") for k, c in enumerate(features, 1)]).first()
-        weights = [w - rate * (g or 0.0) for w, g in zip(weights, slopes, strict=True)]
-        out.append((number, *weights))
-    return rows.sparkSession.createDataFrame(out, "iter int, " + ", ".join(f"w{k} double" for k in range(len(weights))))
+        slopes = [F.avg(off), *[F.avg(off * F.col(c)) for c in features]]
+        return used.agg(*[(F.lit(w) - F.lit(float(rate)) * F.coalesce(g, F.lit(0.0))).alias(n) for n, w, g in zip(names, weights, slopes, strict=True)])
+
+    return recursive_table(anchor, step, max_iter=iterations, state="driver", iter_col="iter", name="weights").df.select("iter", *names)
