@@ -10,10 +10,10 @@ import time
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from loopframe.core.state import materialise
+from loopframe.core.state import Appended, materialise
 
 
 # Procedures: a loop of statements, each of which writes its table.
@@ -68,10 +68,18 @@ def procedural_dbscan(points: DataFrame, eps: float, min_points: int, *, graph:
 
 
 def procedural_apriori(sales: DataFrame, min_support: int) -> DataFrame:
-    """Candidates are tested against carts by containment, a table per level."""
-    from loopframe.rules.itemsets import apriori
-
-    return apriori(sales, min_support, counting="containment")
+    """A statement per table: carts as arrays, then in each pass candidates, their counts by containment, and an insert into the result."""
+    carts = materialise(sales.select("tid", "item").dropna().distinct().groupBy("tid").agg(F.collect_set("item").alias("cart")), "proc-carts")
+    single = materialise(carts.select(F.explode("cart").alias("item")).groupBy("item").agg(F.count(F.lit(1)).alias("support")).filter(F.col("support") >= min_support), "proc-single")
+    result = Appended(single.select(F.array("item").alias("items"), F.lit(1).alias("size"), "support"), "proc-result")
+    found, size = materialise(result.df, "proc-found"), 1
+    while not found.isEmpty():
+        size += 1
+        grown = materialise(found.join(single.select("item"), F.col("item") > F.element_at("items", -1)).select(F.array_append("items", F.col("item")).alias("items")), "proc-candidates")
+        counted = materialise(carts.join(grown, F.size(F.array_except("items", "cart")) == 0).groupBy("items").agg(F.count(F.lit(1)).alias("support")), "proc-counts")
+        found = materialise(counted.filter(F.col("support") >= min_support).select("items", F.lit(size).alias("size"), "support"), "proc-found")
+        result.add(found)
+    return result.df
 
 
 # Dedicated operators.
@@ -250,9 +258,27 @@ def extract_apriori(sales: DataFrame, min_support: int) -> DataFrame:
     return sales.sparkSession.createDataFrame(out, f"items array<{kind}>, size int, support long")
 
 
+def _native(spark) -> dict[str, tuple[bool, str]]:
+    """Whether a step of each method could run in Spark's own recursion, found by the plan walk of ``is_native_eligible``."""
+    from loopframe.core.sqltext import is_native_eligible
+
+    ranks, edges = spark.createDataFrame([(1, 1.0)], "node long, pr double"), spark.createDataFrame([(1, 2, 1.0)], "src long, dst long, share double")
+    centres, points = spark.createDataFrame([(1, 0.0, 0.0)], "cid long, cx double, cy double"), spark.createDataFrame([(1, 0.0, 0.0)], "id long, x double, y double")
+    labels = spark.createDataFrame([(1, 1)], "node long, label long")
+    lists, more = (spark.createDataFrame([([1], [1])], f"{a} array<long>, {b} array<long>") for a, b in (("items", "tids"), ("other", "others")))
+    d2 = (F.col("x") - F.col("cx")) * (F.col("x") - F.col("cx")) + (F.col("y") - F.col("cy")) * (F.col("y") - F.col("cy"))
+    steps = {
+        "pagerank": (ranks.join(edges, F.col("node") == F.col("src")).groupBy("dst").agg(F.sum(F.col("pr") * F.col("share"))), ranks),
+        "kmeans": (points.crossJoin(centres).withColumn("place", F.rank().over(Window.partitionBy("id").orderBy(d2))).filter("place = 1"), centres),
+        "dbscan": (labels.join(edges, F.col("node") == F.col("dst")).groupBy("src").agg(F.min("label")), labels),
+        "apriori": (lists.join(more, F.element_at("other", -1) > F.element_at("items", -1)).select(F.concat("items", "other"), F.array_intersect("tids", "others")), lists),
+    }
+    return {method: is_native_eligible(step, previous) for method, (step, previous) in steps.items()}
+
+
 def capabilities(spark) -> DataFrame:
-    """(method, engine, supported, reason) of this library."""
-    rows = []
+    """(method, engine, supported, reason) of this library; the native column is probed on a step of each method."""
+    native, rows = _native(spark), []
     for method in ("pagerank", "kmeans", "dbscan", "apriori"):
         for engine, yes, why in (
             ("recursive", True, "recursive table, any step"),
@@ -260,8 +286,8 @@ def capabilities(spark) -> DataFrame:
             ("operator", True, {"pagerank": "compressed sparse rows", "kmeans": "rescan of the input per pass", "dbscan": "union-find in one task", "apriori": "prefix tree"}[method]),
             ("extract", True, "rows on the driver"),
             ("library", method != "dbscan", {"pagerank": "key-value form", "kmeans": "Spark ML", "dbscan": "none in Spark ML", "apriori": "Spark ML"}[method]),
-            ("native", method == "apriori", {"apriori": "tid lists need no aggregate"}.get(method, "aggregate over the recursive reference is refused")),
-            ("packed", method in ("kmeans",), "state fits one row" if method == "kmeans" else "state does not fit one row"),
+            ("native", *native[method]),
+            ("packed", method == "kmeans", "state fits one row" if method == "kmeans" else "state does not fit one row"),
         ):
             rows.append((method, engine, yes, why))
     return spark.createDataFrame(rows, "method string, engine string, supported boolean, reason string")

@@ -20,6 +20,7 @@ VIEWS: dict[str, str | tuple[str, str]] = {
     "edges_nation": "SELECT DISTINCT CAST(c_nationkey AS BIGINT) AS src, CAST(s_nationkey AS BIGINT) AS dst FROM orders JOIN customer ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey",
     "edges_nation_weighted": "SELECT CAST(c_nationkey AS BIGINT) AS src, CAST(s_nationkey AS BIGINT) AS dst, CAST(count(*) AS DOUBLE) AS weight FROM orders JOIN customer ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY c_nationkey, s_nationkey",
     "edges_cust_supp": "SELECT DISTINCT o_custkey AS src, l_suppkey + 1000000000 AS dst FROM orders JOIN lineitem ON l_orderkey = o_orderkey",
+    "edges_cust_supp_nation": "SELECT DISTINCT o_custkey AS src, l_suppkey + 1000000000 AS dst FROM orders JOIN lineitem ON l_orderkey = o_orderkey UNION SELECT s_suppkey + 1000000000, s_nationkey + 2000000000 FROM supplier",
     "edges_pages": (
         r"SELECT DISTINCT src, dst FROM (SELECT regexp_extract(url, '//([^/:?#]+)', 1) AS src, explode(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS dst FROM pages) s",
         "SELECT DISTINCT src, dst FROM (SELECT regexp_extract(url, '//([^/:?#]+)', 1) AS src, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS dst FROM pages) s",
