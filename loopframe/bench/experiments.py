@@ -13,9 +13,12 @@ import sys
 from pyspark.sql import DataFrame, SparkSession
 
 from loopframe.bench.measure import measure, run_all
+from loopframe.sources.synthetic import random_carts, random_edges, uniform_points
 from loopframe.sources.views import view
 
 SUPPORTS = (2, 3, 4, 6, 10)
+#: The generated inputs of the reported experiments: carts x items, points, nodes and edges.
+CARTS, ITEMS, POINTS, NODES = 1000, 100, 10**6, 10**5
 
 
 def _rows(name: str, engine: str, x: float, job, repeats: int) -> list[tuple]:
@@ -94,6 +97,52 @@ def exp_pagerank_edges(spark: SparkSession, sf_dir: str, *, sizes=(1_000, 10_000
     return _frame(spark, out)
 
 
+def exp_generated(spark: SparkSession, *, carts: int = CARTS, items: int = ITEMS, points: int = POINTS, nodes: int = NODES, iterations: int = 100, supports=SUPPORTS, repeats: int = 3) -> DataFrame:
+    """Every workload on generated inputs under every engine that takes it; sizes grow by tens up to the given ones.
+
+    Extraction, the union-find operator and the procedures are run on the smallest
+    size only where their work grows with the square or passes follow one another.
+    """
+    from loopframe.baselines import engines as b
+    from loopframe.cluster.dbscan import dbscan
+    from loopframe.cluster.kmeans import kmeans
+    from loopframe.cluster.neighbours import epsilon_graph
+    from loopframe.core.state import materialise
+    from loopframe.graph.pagerank import pagerank
+    from loopframe.rules.itemsets import apriori
+
+    out, sales = [], materialise(random_carts(spark, carts, items), "experiment-sales")
+    for s in supports:
+        for engine, job in {
+            "recursive": lambda s=s: apriori(sales, s), "containment": lambda s=s: apriori(sales, s, counting="containment"), "unnest": lambda s=s: apriori(sales, s, counting="unnest"),
+            "operator": lambda s=s: apriori(sales, s, counting="trie"), "procedural": lambda s=s: b.procedural_apriori(sales, s), "library": lambda s=s: b.mllib_fpgrowth(sales, s),
+        }.items():
+            out += _rows("apriori_support", engine, s, job, repeats)
+    for n in sorted({max(1, points // 100), max(1, points // 10), points}):
+        small, rows = n == max(1, points // 100), materialise(uniform_points(spark, n), "experiment-points")
+        jobs = {
+            "recursive": lambda r=rows: kmeans(r, iterations=iterations), "window": lambda r=rows: kmeans(r, iterations=iterations, assign="window"),
+            "operator": lambda r=rows: kmeans(r, iterations=iterations, materialise_points=False), "library": lambda r=rows: b.mllib_kmeans(r, iterations=iterations),
+        }
+        if small:
+            jobs |= {"procedural": lambda r=rows: b.procedural_kmeans(r, iterations=iterations), "extract": lambda r=rows: b.extract_kmeans(r, iterations=iterations)}
+        for engine, job in jobs.items():
+            out += _rows("kmeans_size", engine, n, job, repeats)
+        jobs = {"recursive": lambda r=rows: dbscan(r, 20.0, 2, iterations=iterations, unroll=10), "hook": lambda r=rows: dbscan(r, 20.0, 2, components="hook")}
+        if small:
+            jobs |= {"operator": lambda r=rows: b.unionfind_dbscan(r, 20.0, 2), "procedural": lambda r=rows: b.procedural_dbscan(r, 20.0, 2, graph=epsilon_graph(r, 20.0))}
+        for engine, job in jobs.items():
+            out += _rows("dbscan_size", engine, n, job, repeats)
+    for n in sorted({max(1, nodes // 100), max(1, nodes // 10), nodes}):
+        edges = materialise(random_edges(spark, nodes, n), "experiment-edges")
+        for engine, job in {
+            "recursive": lambda e=edges: pagerank(e, iterations=iterations), "procedural": lambda e=edges: b.procedural_pagerank(e, iterations=iterations),
+            "operator": lambda e=edges: b.csr_pagerank(e, iterations=iterations), "library": lambda e=edges: b.rdd_pagerank(e, iterations=iterations), "extract": lambda e=edges: b.extract_pagerank(e, iterations=iterations),
+        }.items():
+            out += _rows("pagerank_edges", engine, n, job, repeats)
+    return _frame(spark, out)
+
+
 _CHILD = """
 import sys, json
 from pyspark.sql import SparkSession
@@ -130,11 +179,11 @@ def _threads(which: str, sf_dir: str, cores, iterations: int) -> dict[int, float
     return out
 
 
-def exp_kmeans_threads(sf_dir: str, *, cores=(1, 2, 4), iterations: int = 20) -> dict[int, float]:
+def exp_kmeans_threads(sf_dir: str, *, cores=(1, 2, 4), iterations: int = 100) -> dict[int, float]:
     """Median seconds by number of cores, 100,000 points."""
     return _threads("_one_kmeans", sf_dir, cores, iterations)
 
 
-def exp_pagerank_threads(sf_dir: str, *, cores=(1, 2, 4), iterations: int = 20) -> dict[int, float]:
+def exp_pagerank_threads(sf_dir: str, *, cores=(1, 2, 4), iterations: int = 100) -> dict[int, float]:
     """Median seconds by number of cores, 100,000 edges."""
     return _threads("_one_pagerank", sf_dir, cores, iterations)

@@ -1,8 +1,8 @@
 """k-Means as a recursive table whose state is ``k`` rows.
 
-Centres are so few that they travel as literals of the plan; points never move.
-The default assignment looks for the least (distance, norm) among the literals
-inside one expression: a step is one scan with partial sums of ``k`` groups.  The
+Centres are so few that they travel as one broadcast row; points never move.
+The default assignment looks for the least (distance, norm) among that row's
+columns inside one expression: a step is one scan with partial sums of ``k`` groups.  The
 ranking form (a window over points x centres) and the aggregate form are kept
 for comparison and give the same centres.
 """
@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from loopframe.cluster.metrics import METRICS, squared
-from loopframe.core.state import materialise
+from loopframe.core.state import local_frame, materialise
 from loopframe.core.stop import Steady
 from loopframe.core.table import recursive_table
 
@@ -46,23 +46,22 @@ def _ranked(points: DataFrame, centres: list[tuple], coords: list[str], metric:
     spark, measure = points.sparkSession, METRICS[metric]
     here = [F.col(c) for c in coords]
     if assign == "argmin":
-        choices = []
-        for cid, *at in centres:
-            there = [F.lit(float(v)) for v in at]
-            norm = sum((v * v for v in at), 0.0)
-            choices.append(F.struct(measure(here, there).alias("d"), F.lit(float(norm)).alias("n"), F.lit(cid).cast("long").alias("cid")))
-        if len(choices) == 1:
-            best = points.withColumn("_best", choices[0])
-        else:
-            best = points.withColumn("_best", F.least(*choices))
+        # The centres are the columns of one broadcast row, not literals: the generated code is the same in every step and compiled once.
+        flat, fields, choices = [], [], []
+        for j, (cid, *at) in enumerate(centres):
+            flat += [int(cid), *map(float, at), float(sum((v * v for v in at), 0.0))]
+            there = [f"_c{j}_{i}" for i in range(len(at))]
+            fields += [f"_i{j} long", *[f"{c} double" for c in there], f"_n{j} double"]
+            choices.append(F.struct(measure(here, [F.col(c) for c in there]).alias("d"), F.col(f"_n{j}").alias("n"), F.col(f"_i{j}").alias("cid")))
+        beside = points.crossJoin(F.broadcast(local_frame(spark, [tuple(flat)], ", ".join(fields))))
+        best = beside.withColumn("_best", F.least(*choices) if len(choices) > 1 else choices[0])
         if ties == "first":
-            return best.withColumn("cid", F.col("_best.cid")).withColumn("distance", F.col("_best.d")).drop("_best")
+            return best.select(*points.columns, F.col("_best.cid").alias("cid"), F.col("_best.d").alias("distance"))
         same = [F.when((c["d"] == F.col("_best.d")) & ((c["n"] == F.col("_best.n")) if ties == "rank" else F.lit(True)), c["cid"]) for c in choices]
-        spread = best.withColumn("distance", F.col("_best.d")).withColumn("cid", F.explode(F.filter(F.array(*same), lambda x: x.isNotNull())))
-        return spread.drop("_best")
+        return best.select(*points.columns, F.col("_best.d").alias("distance"), F.explode(F.filter(F.array(*same), lambda x: x.isNotNull())).alias("cid"))
     rows = [(int(c[0]), float(sum(v * v for v in c[1:])), *map(float, c[1:])) for c in centres]
     schema = "cid long, _norm double, " + ", ".join(f"_c{k} double" for k in range(len(coords)))
-    crossed = points.crossJoin(F.broadcast(spark.createDataFrame(rows, schema))).withColumn(
+    crossed = points.crossJoin(F.broadcast(local_frame(spark, rows, schema))).withColumn(
         "distance", measure(here, [F.col(f"_c{k}") for k in range(len(coords))])
     )
     kept = [*points.columns, "cid", "distance"]
@@ -97,7 +96,7 @@ def kmeans(
         used = materialise(used, "points")
     start = centres or initial_centres(used, k, init, coords=coords)
     schema = "cid long, " + ", ".join(f"`{c}` double" for c in coords)
-    anchor = points.sparkSession.createDataFrame(sorted((int(c[0]), *map(float, c[1:])) for c in start), schema)
+    anchor = local_frame(points.sparkSession, sorted((int(c[0]), *map(float, c[1:])) for c in start), schema)
 
     def step(previous: DataFrame, number: int) -> DataFrame:
         now = _rows(previous, coords)

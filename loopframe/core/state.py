@@ -32,6 +32,18 @@ def shared_dir(spark: SparkSession) -> str:
     return sc._jsc.sc().getCheckpointDir().get()
 
 
+def local_frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows as a relation inside the plan: reading it, joining it or collecting it runs no job."""
+    import pyarrow as pa
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import _parse_datatype_string
+
+    kind = _parse_datatype_string(schema)
+    fields = to_arrow_schema(kind)
+    columns = list(zip(*rows, strict=True)) or [[]] * len(fields)
+    return spark.createDataFrame(pa.Table.from_arrays([pa.array(list(c), f.type) for c, f in zip(columns, fields, strict=True)], schema=fields), kind)
+
+
 def remove(spark: SparkSession, path: str) -> None:
     """Delete a folder written by :func:`materialise` through Spark's own file system layer."""
     jvm = spark.sparkContext._jvm

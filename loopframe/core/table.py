@@ -59,8 +59,8 @@ def aligned(rows: DataFrame, like: DataFrame) -> DataFrame:
 def _stored(df: DataFrame, state: str, name: str) -> tuple[Table | DataFrame, int, int]:
     """The rows as they are kept, their number (counted while they are written) and the bytes they take."""
     if state == "driver":  # for states with a bounded number of rows, such as centres or weights
-        rows = df.collect()
-        return df.sparkSession.createDataFrame(rows, df.schema), len(rows), 0
+        rows = df.toArrow()  # a table so small becomes a relation inside the plan
+        return df.sparkSession.createDataFrame(rows, df.schema), rows.num_rows, 0
     seen = Observation()
     counted = df.observe(seen, F.count(F.lit(1)).alias("rows"))
     if state == "checkpoint":

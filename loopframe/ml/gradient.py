@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from loopframe.core.state import materialise
+from loopframe.core.state import local_frame, materialise
 from loopframe.core.table import recursive_table
 
 
@@ -24,7 +24,7 @@ def gradient_descent(
     used = rows.select(*[F.col(c).cast("double") for c in features], F.col(target).cast("double").alias("_y")).dropna()
     used = materialise(used, "rows") if materialise_rows else used
     names = [f"w{k}" for k in range(len(features) + 1)]
-    anchor = rows.sparkSession.createDataFrame([tuple([0.0] * len(names))], ", ".join(f"{n} double" for n in names))
+    anchor = local_frame(rows.sparkSession, [tuple([0.0] * len(names))], ", ".join(f"{n} double" for n in names))
 
     def step(previous: DataFrame, number: int) -> DataFrame:
         weights = list(previous.first())  # one row, held by the driver

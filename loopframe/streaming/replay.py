@@ -1,8 +1,9 @@
 """Streams over replayed files: windows, sessions, duplicates, carts and assignment to centres.
 
-Every query is bounded by a watermark, so its state is bounded by event time and
-not by the length of the stream.  ``run`` drains what is there into a written
-table and returns it, which is how a stream is compared with its batch twin.
+Every query has a watermark.  In append mode it bounds the state by event time;
+the registered windows run in complete mode, which keeps every window, so that a
+drained stream can be compared with its batch twin.  ``run`` drains what is there
+into a written table and returns it.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def run(stream: DataFrame, label: str, mode: str = "append") -> DataFrame:
-    """Drain a stream into a table in the shared folder and read it back; closes open windows by a second, empty pass."""
+    """Drain a stream into a table in the shared folder and read it back."""
     spark = stream.sparkSession
     base = f"{shared_dir(spark)}/stream-{label}-{uuid.uuid4().hex}"
     if mode == "complete":
@@ -66,17 +67,20 @@ def assigned(stream: DataFrame, centres: list[tuple]) -> DataFrame:
     return stream.select("event_id", F.array_min(options)["cid"].alias("cid"))
 
 
-def warm_pagerank(edges_stream: DataFrame, *, iterations: int = 5):
-    """A function for ``foreachBatch`` that keeps all edges seen and ranks them anew from the last ranks' nodes."""
-    seen: dict = {"edges": None}
+def ranked_edges(*, iterations: int = 5):
+    """A function for ``foreachBatch`` that keeps all edges seen, appending each batch's, and ranks them anew from the start."""
+    seen: dict = {}
 
     def on_batch(batch: DataFrame, number: int) -> DataFrame:
-        from loopframe.core.state import materialise
+        from loopframe.core.state import Appended
         from loopframe.graph.pagerank import pagerank
 
         fresh = batch.select("src", "dst")
-        seen["edges"] = materialise((seen["edges"].unionByName(fresh) if seen["edges"] is not None else fresh).distinct(), "stream-edges")
-        seen["ranks"] = pagerank(seen["edges"], iterations=iterations)
+        if "edges" in seen:
+            seen["edges"].add(fresh)
+        else:
+            seen["edges"] = Appended(fresh, "stream-edges")
+        seen["ranks"] = pagerank(seen["edges"].df.distinct(), iterations=iterations)
         return seen["ranks"]
 
     on_batch.seen = seen
