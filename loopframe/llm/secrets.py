@@ -37,6 +37,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from loopframe.core.state import materialise
 from loopframe.llm.features import slices
 from loopframe.llm.memory import give_back
 
@@ -88,7 +89,9 @@ def vocabulary(docs: DataFrame, *, text_col: str = "text", words: int = WORDS) -
     """The ``words`` most frequent words of all texts with their counts: ASCII letters between white space and sentence marks, summed before they are moved."""
     token = F.explode(F.split(F.lower(F.col(text_col)), r"[\s.,;:!?()\"']+"))
     counted = docs.select(token.alias("word")).filter(F.col("word").rlike("^[a-z]{3,24}$")).groupBy("word").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= LEAST_COUNT)
-    return {r["word"]: r["n"] for r in counted.orderBy(F.desc("n"), "word").limit(words).collect()}
+    # Written first: each task's candidates for the list meet in an executor, and the driver sees ``words`` rows.
+    top = materialise(counted.orderBy(F.desc("n"), "word").limit(words), "vocabulary")
+    return {r["word"]: r["n"] for r in top.collect()}
 
 
 @lru_cache(maxsize=2)
