@@ -17,9 +17,11 @@ neighbours lie within it.  Where neighbours differ in a large part of all bits,
 probing returns most rows and the full distance does the work.  Where a query has fewer than ``k`` codes within the radius
 in a shard, the radius grows for that query until it has ``k`` or all rows.
 
-The index lives in shards of about ``ROWS_PER_SHARD`` rows, queries come in blocks
-of ``QUERIES_PER_BLOCK``; each task holds one shard and one block, so its memory is
-bounded.  A task gives at most ``k`` rows per query, and those are merged by rank.
+The index lives in shards of about ``ROWS_PER_SHARD`` rows, fewer where vectors are
+so long that these pass ``SHARD_BYTES``.  Every vector moves once, to its shard; in a
+task the rows of a shard come first and are held, its queries follow in batches and
+are never held together, so memory is bounded by one shard and one batch.  A shard
+gives at most ``k`` rows per query, and those are merged by rank.
 
 Defined cases: rows with a null id, and vectors that are null, empty, zero, of
 another length than most of the fit sample, or with null or non-finite parts, take
@@ -42,7 +44,8 @@ BITS = 256
 FIT_ROWS = 4096
 TARGET = 0.97
 ROWS_PER_SHARD = 8192
-QUERIES_PER_BLOCK = 2048
+SHARD_BYTES = 64 << 20
+MOST_PARTITIONS = 50_000
 
 
 def scaled(vectors: np.ndarray) -> np.ndarray:
@@ -106,16 +109,20 @@ class MultiIndex:
 
     def __init__(self, codes: np.ndarray):
         self.codes = codes
-        self.order = np.argsort(codes, axis=0, kind="stable")
-        self.starts = np.stack([np.searchsorted(codes[self.order[:, t], t], np.arange(257)) for t in range(codes.shape[1])])
+        order = np.argsort(codes, axis=0, kind="stable")
+        self.starts = np.stack([np.searchsorted(codes[order[:, t], t], np.arange(257)) for t in range(codes.shape[1])])
+        self.flat = order.T.ravel()
 
     def probe(self, code: np.ndarray, radius: int) -> np.ndarray:
         """Rows that are near enough in at least one substring."""
-        near, found = radius // self.codes.shape[1], np.zeros(len(self.codes), dtype=bool)
-        for t, value in enumerate(code):
-            starts, order = self.starts[t], self.order[:, t]
-            for v in np.flatnonzero(self._apart[value] <= near):
-                found[order[starts[v] : starts[v + 1]]] = True
+        found = np.zeros(len(self.codes), dtype=bool)
+        at, values = np.nonzero(self._apart[code] <= radius // self.codes.shape[1])
+        starts = self.starts[at, values]
+        sizes = self.starts[at, values + 1] - starts
+        ends = np.cumsum(sizes)
+        if len(ends) and ends[-1]:  # the places of all buckets, one after the other
+            places = np.repeat(starts + at * len(self.codes) - (ends - sizes), sizes) + np.arange(ends[-1])
+            found[self.flat[places]] = True
         return np.flatnonzero(found)
 
     def within(self, code: np.ndarray, radius: int) -> np.ndarray:
@@ -124,15 +131,14 @@ class MultiIndex:
         return rows[distances(self.codes[rows], code) <= radius]
 
 
-def search_shard(ids, vectors, codes, query_ids, query_vectors, query_codes, radius: int, k: int):
+def search_shard(index: MultiIndex, ids, vectors, query_ids, query_vectors, query_codes, radius: int, k: int):
     """[(query id, id, score)]: the ``k`` best of the shard for each query."""
-    index, out = MultiIndex(codes), []
-    most = codes.shape[1] * 8
+    out, most = [], index.codes.shape[1] * 8
     for q, vector, code in zip(query_ids, query_vectors, query_codes, strict=True):
         own, reach = int((ids == q).sum()), radius
         rows = index.within(code, reach)
         while len(rows) < min(k + own, len(ids)) and reach < most:
-            reach = min(most, reach + max(1, codes.shape[1] // 2))
+            reach = min(most, reach + max(1, index.codes.shape[1] // 2))
             rows = index.within(code, reach)
         rows = rows[ids[rows] != q]
         if len(rows):
@@ -169,23 +175,31 @@ def nearest(df: DataFrame, queries, *, id_col: str = "vec_id", vector_col: str =
         return pd.Series([c.tobytes() for c in encode(np.stack(vectors), model)] if len(vectors) else [], dtype=object)
 
     index = materialise(rows.filter(F.size("vector") == width).withColumn("code", coded("vector")), "codes")
-    total = index.count()
-    shards = max(1, -(-total // ROWS_PER_SHARD))
+    shards = max(1, -(-index.count() // max(1, min(ROWS_PER_SHARD, SHARD_BYTES // (8 * width)))))
+    parts = min(shards, MOST_PARTITIONS)
     asked = index.filter(queries(F.col("vec_id"))).groupBy("vec_id").agg(F.min(F.struct("vector", "code")).alias("q")).select("vec_id", "q.*")
-    blocks = max(1, -(-asked.count() // QUERIES_PER_BLOCK))
-    spread = index.withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.lit(shards))).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    asking = asked.withColumn("block", F.pmod(F.xxhash64("vec_id", F.lit(7)), F.lit(blocks)).cast("int")).withColumn(
-        "shard", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long")))
-    )
-
-    def run(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
-        if not len(part) or not len(ask):
-            return pd.DataFrame({"query_id": [], "vec_id": [], "score": []})
-        codes, wanted = (np.frombuffer(b"".join(x["code"]), dtype=np.uint8).reshape(len(x), -1) for x in (part, ask))
-        found = search_shard(part["vec_id"].to_numpy(), np.stack(part["vector"]), codes, ask["vec_id"].tolist(), np.stack(ask["vector"]), wanted, radius, k)
-        return pd.DataFrame(found, columns=["query_id", "vec_id", "score"])
-
-    best = spread.groupBy("shard", "block").cogroup(asking.groupBy("shard", "block")).applyInPandas(run, schema)
+    held = index.withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.lit(shards))).withColumn("asks", F.lit(False))
+    asking = asked.withColumn("shard", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long")))).withColumn("asks", F.lit(True))
+    dealt = held.unionByName(asking).repartitionById(parts, F.pmod("shard", F.lit(parts)).cast("int")).sortWithinPartitions("shard", "asks")
+
+    def run(frames):
+        shard, rows, index = None, [], None
+        for frame in frames:
+            for (number, asks), part in frame.groupby(["shard", "asks"], sort=True):
+                if number != shard:
+                    shard, rows, index = number, [], None
+                codes = np.frombuffer(b"".join(part["code"]), dtype=np.uint8).reshape(len(part), -1)
+                vectors = np.stack(part["vector"])
+                if not asks:
+                    rows.append((part["vec_id"].to_numpy(), vectors, codes))
+                elif rows:
+                    if index is None:
+                        ids, floats, all_codes = (np.concatenate(x) for x in zip(*rows, strict=True))
+                        rows, index = [()], MultiIndex(all_codes)
+                    found = search_shard(index, ids, floats, part["vec_id"].tolist(), vectors, codes, radius, k)
+                    yield pd.DataFrame(found, columns=["query_id", "vec_id", "score"])
+
+    best = dealt.select("shard", "asks", "vec_id", "vector", "code").mapInPandas(run, schema)
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return best.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 

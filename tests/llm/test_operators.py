@@ -309,6 +309,28 @@ def test_nearest_recall_and_odd_vectors(spark):
     assert [r["vec_id"] for r in same] == [7, 8]
 
 
+def test_nearest_over_many_shards_moves_each_vector_once(spark, monkeypatch):
+    rng = np.random.default_rng(4)
+    rows = [(k, [float(v) for v in rng.normal(size=8)]) for k in range(400)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    whole = all_rows(hamming_index.nearest(frame, lambda i: i % 50 == 0, bits=64))
+    for name, value in (("ROWS_PER_SHARD", 23), ("MOST_PARTITIONS", 3)):
+        monkeypatch.setattr(hamming_index, name, value)
+    split = hamming_index.nearest(frame, lambda i: i % 50 == 0, bits=64)
+    got: dict = {}
+    for r in split.collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
+    x = np.array([v for _, v in rows])
+    for q, found in got.items():
+        score = hamming_index.cosines(x, x[q])
+        score[q] = -2
+        want = [(n + 1, int(i), float(score[i])) for n, i in enumerate(np.argsort(-score)[:5])]
+        assert sorted(found) == want  # a shard of 23 rows grows its radius until it has five
+    assert len(got) == 8 and len(whole) == 40
+    plan = split._jdf.queryExecution().analyzed().toString()
+    assert "Generate explode" in plan and "block" not in plan and "CoGroup" not in plan
+
+
 # Mixing
 
 
