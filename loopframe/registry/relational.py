@@ -240,3 +240,13 @@ _stream(
 _stream("stream_dedup", lambda r, s: r.deduplicated(s), "append", lambda df: df, "SELECT DISTINCT user_id, event_type FROM events")
 _stream("stream_carts", lambda r, s: r.carts(s), "complete", lambda df: df.select(F.expr("date_format(window.start, 'yyyy-MM-dd')").alias("day"), "user_id", F.array_join("items", ",").alias("items")), "SELECT strftime(ts, '%Y-%m-%d') AS day, user_id, array_to_string(list_sort(list(DISTINCT event_type)), ',') AS items FROM events GROUP BY ALL")
 _stream("stream_assign", lambda r, s: r.assigned(s, [(1, 10.0), (2, 50.0), (3, 200.0)]), "append", lambda df: df, "SELECT event_id, (CASE WHEN abs(value - 10) <= abs(value - 50) AND abs(value - 10) <= abs(value - 200) THEN 1 WHEN abs(value - 50) <= abs(value - 200) THEN 2 ELSE 3 END)::INT AS cid FROM events")
+
+# In append mode a window is given once, when the watermark (ten minutes behind the last event) has passed its end.
+_CLOSED = "(SELECT date_trunc('milliseconds', max(ts)) - INTERVAL 10 MINUTE FROM events)"
+_stream("stream_tumbling_append", lambda r, s: r.tumbling(s), "append", lambda df: df.select(F.expr(_S).alias("start"), "event_type", "n"), f"SELECT {_D.format('h')} AS start, event_type, count(*) AS n FROM (SELECT *, date_trunc('hour', ts) AS h FROM events) WHERE h + INTERVAL 1 HOUR <= {_CLOSED} GROUP BY h, event_type")
+_stream("stream_sliding_append", lambda r, s: r.sliding(s), "append", lambda df: df.select(F.expr(_S).alias("start"), "n"), f"SELECT {_D.format('h')} AS start, count(*) AS n FROM (SELECT unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS h FROM events) WHERE h + INTERVAL 2 HOUR <= {_CLOSED} GROUP BY h")
+_stream(
+    "stream_session_append", lambda r, s: r.sessions(s), "append", lambda df: df.select("user_id", F.expr("date_format(session_window.start, 'yyyy-MM-dd HH:mm')").alias("start"), "n"),
+    f"SELECT user_id, {_D.format('min(ts)')} AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE > ts THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s HAVING max(ts) + INTERVAL 30 MINUTE <= {_CLOSED}",
+)
+_stream("stream_carts_append", lambda r, s: r.carts(s), "append", lambda df: df.select(F.expr("date_format(window.start, 'yyyy-MM-dd')").alias("day"), "user_id", F.array_join("items", ",").alias("items")), f"SELECT strftime(d, '%Y-%m-%d') AS day, user_id, array_to_string(list_sort(list(DISTINCT event_type)), ',') AS items FROM (SELECT *, date_trunc('day', ts) AS d FROM events) WHERE d + INTERVAL 1 DAY <= {_CLOSED} GROUP BY d, user_id")

@@ -1,9 +1,11 @@
 """Streams over replayed files: windows, sessions, duplicates, carts and assignment to centres.
 
-Every query has a watermark.  In append mode it bounds the state by event time;
-the registered windows run in complete mode, which keeps every window, so that a
-drained stream can be compared with its batch twin.  ``run`` drains what is there
-into a written table and returns it.
+Every query has a watermark.  In append mode it bounds the state by event time: a
+window is given once, when the watermark has passed its end, and rows that come
+later than that are dropped; windows still open when the stream is drained stay in
+its state.  Complete mode keeps every window and writes all of them anew per batch;
+its queries are there to be compared with batch twins over all rows.  ``run``
+drains what is there into a written table and returns it.
 """
 
 from __future__ import annotations

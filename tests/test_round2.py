@@ -111,3 +111,31 @@ def test_a_stream_of_edges_is_ranked_as_one_table(spark):
         out = put(part, k)
     want = pagerank(parts[0].union(parts[1]).distinct(), iterations=3)
     assert sorted((r["node"], round(r["pr"], 9)) for r in out.collect()) == sorted((r["node"], round(r["pr"], 9)) for r in want.collect())
+
+
+def test_closed_windows_are_given_once_and_late_rows_dropped(spark, tmp_path):
+    import os
+    from datetime import datetime
+
+    from loopframe.streaming import replay
+
+    def at(hour: int, minute: int) -> datetime:
+        return datetime(2024, 1, 1, hour, minute)
+
+    # A row counts as late by the watermark of the batch before, so the late row is in the third file.
+    files = [[at(0, 10), at(5, 0)], [at(5, 5)], [at(0, 20), at(7, 0)]]
+    schema = "at timestamp, event_type string, user_id long"
+    for n, times in enumerate(files):
+        spark.createDataFrame([(t, "click", 1) for t in times], schema).coalesce(1).write.parquet(f"{tmp_path}/raw{n}")
+        (part,) = (tmp_path / f"raw{n}").glob("*.parquet")
+        (tmp_path / "in").mkdir(exist_ok=True)
+        part.rename(tmp_path / "in" / f"{n}.parquet")
+        os.utime(tmp_path / "in" / f"{n}.parquet", (1_700_000_000 + 60 * n,) * 2)
+
+    def stream():
+        return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+
+    got = sorted((r["window"]["start"].hour, r["n"]) for r in replay.run(replay.tumbling(stream()), "late").collect())
+    assert got == [(0, 1), (5, 2)]  # 00:20 came late, 07:00 is still open
+    everything = sorted((r["window"]["start"].hour, r["n"]) for r in replay.run(replay.tumbling(stream()), "all", "complete").collect())
+    assert everything == [(0, 2), (5, 2), (7, 1)]
