@@ -11,10 +11,12 @@ A hash and its position travel as one integer, hash above, position counted down
 below, so that the least integer of a window is its least hash at its rightmost
 place.  Window minima come from minima of four, each window from
 ``window / 4`` of them.  ``cast(text AS binary)`` makes every run a constant-time
-slice; texts are never cut into characters.
+slice; texts are never cut into characters.  Long texts are walked in slices of
+``SLICE`` windows, of which only the kept hashes stay, so that arrays of a number per
+byte never span a whole text; fingerprints are those of the text as one.
 
 Defined cases: null text is empty; two empty fingerprints are alike (1), an empty
-and a non-empty one are not (0).
+and a non-empty one are not (0); texts of any length that fits a row are whole.
 """
 
 from __future__ import annotations
@@ -26,6 +28,7 @@ GRAM = 16
 WINDOW = 32
 ROWS_PER_RANGE = 500
 MOST_RANGES = 1 << 16
+SLICE = 1 << 18
 _PLACES = 2147483647
 
 
@@ -53,9 +56,31 @@ def window_minima(data: Column, *, gram: int = GRAM, window: int = WINDOW) -> Co
     return F.when(F.octet_length(data) > 0, _bind(data, of_runs)).otherwise(F.expr("cast(array() as array<bigint>)"))
 
 
+def kept_by_slice(data: Column, early: Column, *, gram: int = GRAM, window: int = WINDOW) -> Column:
+    """Per slice of binary ``data``: ``kept``, its kept hashes, and ``early``, those of the first ``early`` windows of the whole."""
+    reach = gram + window - 1
+
+    def of_slice(b: Column, n: Column) -> Column:
+        before = n * SLICE
+        minima = window_minima(b.substr(before + 1, F.lit(SLICE + reach - 1)), gram=gram, window=window)
+
+        def both(m: Column) -> Column:
+            first = F.slice(m, F.lit(1), F.least(F.greatest(early - before, F.lit(0)), F.size(m)))
+            here = [F.transform(F.array_distinct(x), lambda v: v - before) for x in (m, first)]  # places are counted down
+            return F.struct(here[0].alias("kept"), here[1].alias("early"))
+
+        return _bind(minima, both)
+
+    def of_all(b: Column) -> Column:
+        last = F.floor((F.greatest(F.octet_length(b) - (reach - 1), F.lit(1)) - 1) / SLICE).cast("int")
+        return F.transform(F.sequence(F.lit(0), last), lambda n: of_slice(b, n))
+
+    return _bind(data, of_all)
+
+
 def winnow(text: Column, *, gram: int = GRAM, window: int = WINDOW) -> Column:
     """The kept hashes of a text, in order of place, each with its place."""
-    return F.array_distinct(window_minima(text.cast("binary"), gram=gram, window=window))
+    return F.array_distinct(F.flatten(kept_by_slice(text.cast("binary"), F.lit(0), gram=gram, window=window)["kept"]))
 
 
 def _bind(value: Column, body) -> Column:
@@ -123,7 +148,9 @@ def next_documents(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     Rows are dealt by ranges of the id, not sorted as a whole; the first row of
     each range is also a guest at the end of the range before it (``_guest``),
     so every other row finds its successor in its own range.  Null ids come
-    last, equal ids in order of their texts.
+    last, equal ids in order of their texts.  There are at most ``MOST_RANGES``
+    ranges: with more rows than these hold, each has more rows, and the sort and the
+    rows of a window beyond Spark's buffer go to disk; results are the same.
     """
     ends = _ranges(docs, id_col, rows_per_range)
     frame = docs.select(F.col(id_col).alias("_id"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"))
@@ -157,7 +184,7 @@ def edited_likeness(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     rest = F.when(
         F.col("_shared") < F.greatest(F.octet_length("_edited") - (reach - 1), F.lit(1)),
         F.transform(
-            window_minima(F.col("_edited").cast("binary").substr(F.col("_shared") + 1, F.octet_length("_edited")), gram=gram, window=window),
+            winnow(F.col("_edited").cast("binary").substr(F.col("_shared") + 1, F.octet_length("_edited")), gram=gram, window=window),
             lambda v: v - F.col("_shared"),  # places are counted down
         ),
     ).otherwise(F.expr("cast(array() as array<bigint>)"))
@@ -168,10 +195,10 @@ def edited_likeness(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
         .withColumn("_edited", F.when(~F.col("_guest"), edited).otherwise(F.lit("")))
         .withColumn("_shared", F.when(~F.col("_guest"), shared).otherwise(F.lit(0)))
         .drop("_next", "_start")
-        .withColumn("_minima", window_minima(F.col("_text").cast("binary"), gram=gram, window=window))
-        .withColumn("_edited_kept", F.array_distinct(F.concat(F.slice("_minima", F.lit(1), F.col("_shared")), rest)))
-        .withColumn("_kept", F.array_distinct("_minima"))
-        .drop("_minima", "_shared")
+        .withColumn("_slices", kept_by_slice(F.col("_text").cast("binary"), F.col("_shared"), gram=gram, window=window))
+        .withColumn("_edited_kept", F.array_distinct(F.concat(F.flatten(F.col("_slices.early")), rest)))
+        .withColumn("_kept", F.array_distinct(F.flatten(F.col("_slices.kept"))))
+        .drop("_slices", "_shared")
         .withColumn("_hashes", hashes(F.col("_kept")))
         .withColumn("_next_hashes", F.lead("_hashes").over(order))
     )

@@ -258,6 +258,31 @@ def test_winnowing_against_plain_python(spark, docs):
         assert r["near_edited"] == pytest.approx(like(a, b)) and r["near_next"] == pytest.approx(like(a, plain_winnow(following, 8, 8)))
 
 
+def test_winnowing_by_slices_and_fuller_ranges_is_the_same(spark, docs, monkeypatch):
+    whole = all_rows(winnowing.edited_likeness(docs, gram=8, window=8))
+    monkeypatch.setattr(winnowing, "SLICE", 5)
+    assert all_rows(winnowing.edited_likeness(docs, gram=8, window=8)) == whole
+
+    def successors():
+        frame, order = winnowing.next_documents(docs, rows_per_range=1)
+        ranges = frame.select("_range").distinct().count()
+        return ranges, all_rows(frame.withColumn("next", winnowing.F.lead("_text").over(order)).filter("not _guest").select("_id", "_text", "next"))
+
+    many, free = successors()
+    monkeypatch.setattr(winnowing, "MOST_RANGES", 2)
+    few, capped = successors()
+    assert capped == free and few == 2 < many
+
+
+def test_winnowing_of_a_very_long_text(spark):
+    long = prose(11, 40) * 8_000  # about 2 MB, several slices
+    rows = winnowing.edited_likeness(spark.createDataFrame([(1, long), (2, prose(12, 60))], "doc_id long, text string")).orderBy("doc_id").collect()
+    assert rows[0]["n_chars"] == len(long) and len(rows) == 2
+    start = [h.split(":") for h in rows[0]["fingerprint"][:4000].split(" ")[:-1]]
+    again = winnowing.fingerprints(spark.createDataFrame([(1, long[:6000])], "doc_id long, text string")).select(winnowing.as_text(winnowing.F.col("fingerprint"))).first()[0]
+    assert [h.split(":") for h in again.split(" ")][: len(start)] == start
+
+
 def test_winnowing_ranges_ties_nulls(spark, docs):
     many = spark.createDataFrame([(k * 3, prose(k, 5)) for k in range(60)] + [(None, "x"), (6, "b"), (6, "a")], "doc_id long, text string")
     frame, order = winnowing.next_documents(many, rows_per_range=7)
