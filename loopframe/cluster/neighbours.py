@@ -55,8 +55,9 @@ def dense_cells(points: DataFrame, eps: float, *, coords: list[str] | None = Non
 
     Cells have a diagonal below epsilon, so all points of a cell are neighbours:
     they are linked to the cell's least id only (no quadratic cells), and between
-    two near cells one link is enough.  Counts add whole cells without pairs and
-    test only points of cells that epsilon may divide.
+    two near cells one link is enough.  A near cell whose box of points lies within
+    epsilon of a point is counted whole, one beyond epsilon is left, and only points
+    of cells that epsilon divides are tested one by one.
     """
     coords = coords or [c for c in points.columns if c != "id"]
     side = eps / len(coords) ** 0.5 * (1 - 1e-9)
@@ -64,16 +65,25 @@ def dense_cells(points: DataFrame, eps: float, *, coords: list[str] | None = Non
     rows = points.select("id", *[F.col(c).cast("double") for c in coords]).dropna()
     cell = F.struct(*[F.floor(F.col(c) / F.lit(side)).alias(f"g{k}") for k, c in enumerate(coords)])
     celled = rows.withColumn("cell", cell)
-    heads = celled.groupBy("cell").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("size"))
-    inside = celled.join(heads, "cell")
+    box = [f(c).alias(f"{name}{k}") for k, c in enumerate(coords) for f, name in ((F.min, "_lo"), (F.max, "_hi"))]
+    heads = celled.groupBy("cell").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("size"), *box)
+    inside = celled.join(heads.select("cell", "head", "size"), "cell")
     stars = inside.filter("id <> head").select(F.col("id").alias("src"), F.col("head").alias("dst"))
     shifts = [s for s in product(range(-span, span + 1), repeat=len(coords)) if any(s)]
     moved = F.array(*[F.struct(*[(F.col(f"cell.g{k}") + F.lit(d)).alias(f"g{k}") for k, d in enumerate(s)]) for s in shifts])
-    reach = inside.select("id", "head", *coords, F.explode(moved).alias("cell"))
-    other = inside.select("cell", F.col("id").alias("dst"), F.col("head").alias("dst_head"), *[F.col(c).alias(f"_{c}") for c in coords])
-    near = METRICS["euclidean"]([F.col(c) for c in coords], [F.col(f"_{c}") for c in coords]) < F.lit(eps * eps)
-    pairs = reach.join(other, "cell").filter(near)
-    bridges = pairs.groupBy("head", "dst_head").agg(F.count(F.lit(1)).alias("n")).select(F.col("head").alias("src"), F.col("dst_head").alias("dst"))
-    outside = pairs.groupBy("id").agg(F.count(F.lit(1)).alias("far"))
+    boxes = heads.withColumnsRenamed({"cell": "near_cell", "head": "dst_head", "size": "dst_size"})
+    near_cells = heads.select("cell", F.explode(moved).alias("near_cell")).join(boxes, "near_cell")
+    own, distance, limit = [F.col(c) for c in coords], METRICS["euclidean"], F.lit(_limit("euclidean", eps))
+    ends = [(F.col(f"_lo{k}"), F.col(f"_hi{k}")) for k in range(len(coords))]
+    nearest = distance(own, [F.greatest(lo, F.least(x, hi)) for x, (lo, hi) in zip(own, ends, strict=True)])
+    farthest = distance(own, [F.when(x - lo >= hi - x, lo).otherwise(hi) for x, (lo, hi) in zip(own, ends, strict=True)])
+    reach = inside.select("id", "head", "cell", *coords).join(near_cells, "cell").filter(nearest < limit).withColumn("_whole", farthest < limit)
+    whole = reach.filter("_whole").select("id", "head", "dst_head", F.col("dst_size").alias("n"))
+    divided = reach.filter("not _whole").select("id", "head", "dst_head", "near_cell", *coords)
+    other = celled.select(F.col("cell").alias("near_cell"), *[F.col(c).alias(f"_{c}") for c in coords])
+    tested = divided.join(other, "near_cell").filter(distance(own, [F.col(f"_{c}") for c in coords]) < limit)
+    pairs = whole.unionByName(tested.groupBy("id", "head", "dst_head").agg(F.count(F.lit(1)).alias("n")))
+    bridges = pairs.select(F.col("head").alias("src"), F.col("dst_head").alias("dst")).distinct()
+    outside = pairs.groupBy("id").agg(F.sum("n").alias("far"))
     counts = inside.join(outside, "id", "left").select("id", (F.col("size") + F.coalesce("far", F.lit(0))).alias("neighbours"))
     return stars.unionByName(bridges), counts

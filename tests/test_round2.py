@@ -1,9 +1,11 @@
 """Set semantics with the last step only, layouts of what a loop does not change, and arguments that were once ignored."""
 
+import random
+
 import pytest
 from loopframe.cluster.dbscan import dbscan
 from loopframe.cluster.kmeans import kmeans
-from loopframe.cluster.neighbours import epsilon_graph
+from loopframe.cluster.neighbours import dense_cells, epsilon_graph
 from loopframe.core.sqltext import native_recursive_sql, recursive_sql
 from loopframe.core.state import laid_out, materialise
 from loopframe.core.stop import EmptyDelta
@@ -139,3 +141,23 @@ def test_closed_windows_are_given_once_and_late_rows_dropped(spark, tmp_path):
     assert got == [(0, 1), (5, 2)]  # 00:20 came late, 07:00 is still open
     everything = sorted((r["window"]["start"].hour, r["n"]) for r in replay.run(replay.tumbling(stream()), "all", "complete").collect())
     assert everything == [(0, 2), (5, 2), (7, 1)]
+
+
+def test_dense_cells_count_whole_cells_as_pairs_would(spark):
+    """Two crowded near cells, equal points, cells that epsilon divides and lone points, against all pairs."""
+    rng = random.Random(5)
+    at = [(rng.uniform(0, 0.2), rng.uniform(0, 0.2)) for _ in range(60)] + [(rng.uniform(0.75, 1.4), rng.uniform(-0.3, 0.3)) for _ in range(60)]
+    at += [(0.1, 0.1)] * 5 + [(3.0, 3.0), (4.0, 3.0), (-2.5, 0.0)] + [(rng.uniform(-4, 4), rng.uniform(-4, 4)) for _ in range(80)]
+    rows = [(k, *p) for k, p in enumerate(at)]
+    links, counts = dense_cells(spark.createDataFrame(rows, "id long, x double, y double"), 1.0)
+    near = {(a, b) for a, x, y in rows for b, u, v in rows if (x - u) * (x - u) + (y - v) * (y - v) < 1.0}
+    assert {r["id"]: r["neighbours"] for r in counts.collect()} == {a: sum(p[0] == a for p in near) for a, _, _ in rows}
+
+    def classes(edges):
+        label = {k: k for k, _, _ in rows}
+        for _ in rows:
+            for a, b in edges:
+                label[a] = label[b] = min(label[a], label[b])
+        return label
+
+    assert classes([tuple(r) for r in links.collect()]) == classes(near)
