@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 
 from loopframe.core.state import materialise
 from loopframe.llm.features import slices
-from loopframe.llm.memory import give_back
+from loopframe.llm.memory import give_back, small_batches
 from loopframe.llm.sampling import bounded_sample
 
 TRAIN_ROWS = 4000
@@ -212,12 +212,9 @@ def identify(
         )
     span = range(len(languages))
     named = F.array(*[F.lit(x) for x in languages])
-    scored = materialise(
-        evidence(rows, model, text_col=text_col).withColumn(
-            "_soft", F.when(F.col("_letters") >= LEAST_LETTERS, _softmax(F.col("_scores"))).otherwise(F.array(*[F.lit(0.0)] * len(languages)))
-        ),
-        "language",
-    )
+    soft = F.when(F.col("_letters") >= LEAST_LETTERS, _softmax(F.col("_scores"))).otherwise(F.array(*[F.lit(0.0)] * len(languages)))
+    with small_batches(rows.sparkSession):
+        scored = materialise(evidence(rows, model, text_col=text_col).withColumn("_soft", soft), "language")
     host = _soft_counts(scored, [suffix_col, domain_col, host_col], languages)
     host = materialise(host, "language-hosts")
     everything = host.agg(*[F.sum(f"n{k}").alias(f"n{k}") for k in span]).first()
